@@ -107,6 +107,7 @@ def best_fit(counts: np.ndarray, capacity: int) -> tuple[dict[str, np.ndarray],
             give(gap - length, first, take)
             rank, left = rank + take, left - take
     table = np.array(segments, dtype=np.int64).reshape(-1, 5)
+    table = table[np.lexsort((table[:, 1], table[:, 0]))]
     return {k: table[:, i].copy() for i, k in enumerate(("length", "from", "to", "sequence", "offset"))}, sequences
 
 
