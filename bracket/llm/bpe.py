@@ -31,8 +31,8 @@ from pyspark.sql import DataFrame
 from bracket.session import ship
 
 NEVER = 1 << 40
-#: Entries a word cache holds before it is emptied: bounds a worker's memory.
-CACHE_WORDS = 400_000
+#: Words in each of a cache's two generations: bounds a worker's memory.
+CACHE_WORDS = 600_000
 #: Characters that Python's split() takes as white space and Unicode's White_Space property doesn't.
 ODD_SPACE = re.compile("[\x1c-\x1f]")
 SPACE = regex.compile(r"\p{White_Space}+")
@@ -172,6 +172,11 @@ class BpeModel:
             out += [part] if isinstance(part, int) else self.encode_word(part)
         return np.array(out, dtype="<u4")
 
+    def text(self, k: int) -> str:
+        """The string of one id."""
+        at = int(self.offsets[k])
+        return self.blob[at : at + int(self.lengths[k]) - 1].tobytes().decode()
+
     def decode(self, ids: np.ndarray) -> bytes:
         """The text of ids in UTF-8: the entries' strings joined by a space, in pieces of bounded memory."""
         out = []
@@ -203,33 +208,43 @@ def model(path: str) -> BpeModel:
     return BpeModel(path)
 
 
-class WordTable(dict):
-    """Packed ids (little-endian unsigned 32 bits) of words, filled by a function from words to lists of ids."""
+class WordTable:
+    """Packed ids (little-endian unsigned 32 bits) of words, filled by a function from words to their packed ids.
+
+    Two generations of `bound` words each: a full one becomes the old one, whose words move back as they are met, so that
+    frequent words stay and memory is bounded.
+    """
 
-    def __init__(self, fill: Callable[[list[str]], Iterable[list[int]]], bound: int = CACHE_WORDS):
-        super().__init__()
+    def __init__(self, fill: Callable[[list[str]], Iterable[bytes]], bound: int = CACHE_WORDS):
         self.fill, self.bound = fill, bound
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
 
     def learn(self, words: Iterable[str]) -> None:
-        new = list({w for w in words if w not in self})
-        if len(self) + len(new) > self.bound:
-            self.clear()
-            new = list(set(words))
-        for w, ids in zip(new, self.fill(new), strict=True):
-            self[w] = np.array(ids, dtype="<u4").tobytes()
+        unknown = {w for w in words if w not in self.young}
+        if len(self.young) + len(unknown) > self.bound:
+            self.young, self.old = {}, self.young
+            unknown = set(words)
+        new = []
+        for w in unknown:
+            if (packed := self.old.get(w)) is None:
+                new.append(w)
+            else:
+                self.young[w] = packed
+        self.young.update(zip(new, self.fill(new), strict=True))
 
     def pack(self, words: list[str]) -> bytes:
         try:
-            return b"".join(map(self.__getitem__, words))
+            return b"".join(map(self.young.__getitem__, words))
         except KeyError:
             self.learn(words)
-            return b"".join(map(self.__getitem__, words))
+            return b"".join(map(self.young.__getitem__, words))
 
 
 @lru_cache(maxsize=2)
 def own_words(path: str) -> WordTable:
     m = model(path)
-    return WordTable(lambda words: map(m.encode_word, words))
+    return WordTable(lambda words: (np.array(m.encode_word(w), dtype="<u4").tobytes() for w in words))
 
 
 def pack_text(m: BpeModel, table: WordTable, text: str | None) -> bytes:

@@ -36,14 +36,48 @@ CLOSING = 1
 SALTS = 32
 
 
+class LibraryWords:
+    """Packed ids of words by the tokenizers library.
+
+    A word of letters, with or without one other character after it, consists of pre-tokens that are known without the
+    library; these are encoded together in one text, which costs half of a call for each, and told apart by the
+    vocabulary's word ends. Other words are encoded as they are.
+    """
+
+    def __init__(self, path: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        from tokenizers import Tokenizer
+
+        self.tokenizer = Tokenizer.from_file(path)
+        self.tokenizer.encode_special_tokens = True  # special strings are cut out of the text before
+        m = model(path)
+        self.end = np.zeros(len(m.lengths), dtype=bool)
+        self.end[[k for k in range(len(m.lengths)) if m.text(k).endswith(m.end)]] = True
+        self.pieces = WordTable(self.encode_pieces)
+
+    def encode_pieces(self, pieces: list[str]) -> list[bytes]:
+        if not pieces:
+            return []
+        ids = np.array(self.tokenizer.encode_batch_fast([" ".join(pieces)], add_special_tokens=False)[0].ids, dtype="<u4")
+        packed, at, out = ids.tobytes(), 0, []
+        for to in ((np.flatnonzero(self.end[ids]) + 1) * 4).tolist():
+            out.append(packed[at:to])
+            at = to
+        return out
+
+    def __call__(self, words: list[str]) -> list[bytes]:
+        plain = [w.isalpha() or (w[:-1].isalpha() and w[-1] in ".,!?:;|%&$*#") for w in words]
+        self.pieces.learn([p for w, ok in zip(words, plain, strict=True) if ok for p in ((w,) if w[-1].isalpha() else (w[:-1], w[-1]))])
+        odd = [w for w, ok in zip(words, plain, strict=True) if not ok]
+        rest = iter(self.tokenizer.encode_batch_fast(odd, add_special_tokens=False))
+        known = self.pieces.young
+        return [(known[w] if w[-1].isalpha() else known[w[:-1]] + known[w[-1]]) if ok else np.array(next(rest).ids, dtype="<u4").tobytes() for w, ok in zip(words, plain, strict=True)]
+
+
 @lru_cache(maxsize=2)
 def library_words(path: str) -> WordTable:
     """Word ids from the tokenizers library."""
-    os.environ["TOKENIZERS_PARALLELISM"] = "false"
-    from tokenizers import Tokenizer
-
-    tokenizer = Tokenizer.from_file(path)
-    return WordTable(lambda words: (e.ids for e in tokenizer.encode_batch(words, add_special_tokens=False)))
+    return WordTable(LibraryWords(path))
 
 
 def cut_tokens(df: DataFrame, path: str, capacity: int = CAPACITY, with_ids: bool = False) -> DataFrame:
