@@ -6,8 +6,9 @@ from collections.abc import Callable
 
 from bracket import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from bracket.llm import bpe, packing, simhash
+from bracket.llm import bpe, linededup, packing, rules, simhash
 
 VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 
@@ -16,6 +17,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rules.signals(table(spark, sf_dir, "documents"))
+
+
+def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = linededup.dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    text = F.coalesce("text", F.lit(""))
+    return kept.select("doc_id", "n_lines", "n_dropped", F.length(text).cast("long").alias("kept_chars"), F.md5(text.cast("binary")).alias("kept_md5"))
+
+
 def op6_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(table(spark, sf_dir, "documents"), VOCABULARY, with_ids=False)
 
@@ -29,8 +40,8 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op6_bpe, op8_simhash, op9_packing)}
+    return {f.__name__: f for f in (op4_quality_rules, op5_line_dedup, op6_bpe, op8_simhash, op9_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op4_quality_rules": rules.SIGNALS_SQL, "op5_line_dedup": linededup.DEDUP_SQL}
