@@ -8,7 +8,7 @@ from bracket import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bracket.llm import bpe, linededup, packing, rules, simhash
+from bracket.llm import bpe, license, linededup, media, packing, quality, rules, simhash, toxicity, warc
 
 VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 
@@ -17,6 +17,18 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license.scan_documents(table(spark, sf_dir, "documents"))
+
+
+def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
+def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rules.signals(table(spark, sf_dir, "documents"))
 
@@ -31,6 +43,10 @@ def op6_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(table(spark, sf_dir, "documents"), VOCABULARY, with_ids=False)
 
 
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.severities(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
@@ -39,9 +55,16 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), VOCABULARY)
 
 
+def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.media_columns(table(spark, sf_dir, "documents"), with_media=False)
+
+
+ALL = (op1_license_scan, op2_warc, op3_quality_classifier, op4_quality_rules, op5_line_dedup, op6_bpe, op7_toxicity, op8_simhash, op9_packing, op10_media)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op4_quality_rules, op5_line_dedup, op6_bpe, op8_simhash, op9_packing)}
+    return {f.__name__: f for f in ALL}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_quality_rules": rules.SIGNALS_SQL, "op5_line_dedup": linededup.DEDUP_SQL}
+    return {"op2_warc": warc.ROUND_TRIP_SQL, "op4_quality_rules": rules.SIGNALS_SQL, "op5_line_dedup": linededup.DEDUP_SQL}
