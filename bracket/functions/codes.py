@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from bracket.session import ship
+
 
 def int_code(x: Column, low: int) -> Column:
     return (x - F.lit(low)).cast("int")
@@ -33,10 +36,7 @@ def fixed_point(x: Column, digits: int = 2) -> Column:
     return F.round(x * 10**digits).cast("long")
 
 
-@F.pandas_udf("long")
 def _double_bits(x: pd.Series) -> pd.Series:
-    import numpy as np
-
     v = x.to_numpy(dtype="float64") + 0.0
     v[np.isnan(v)] = np.nan  # one pattern for all
     bits = v.view("int64")
@@ -48,7 +48,8 @@ def float_code(x: Column) -> Column:
 
     Built-in functions can't reinterpret a double's bits, hence the Arrow batch.
     """
-    return F.when(x.isNotNull(), _double_bits(F.coalesce(x.cast("double"), F.lit(0.0))))
+    ship(SparkSession.active())
+    return F.when(x.isNotNull(), F.pandas_udf(_double_bits, "long")(F.coalesce(x.cast("double"), F.lit(0.0))))
 
 
 def float_value(code: Column) -> Column:

@@ -17,10 +17,9 @@ from operator import and_, or_
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from bracket.functions.zorder import high_corner, low_corner
 from bracket.model import CubeSpec
 from bracket.operators.summary import Aggregate
-from bracket.operators.tree import SUMMARY, SummaryTree, edges
+from bracket.operators.tree import SUMMARY, SummaryTree
 from bracket.plans.boxes import boxes_of, normalised
 from bracket.session import written
 
@@ -50,22 +49,6 @@ def fraction(block: list[tuple[Column, Column]], box: list[tuple[Column, Column]
     return out
 
 
-def with_parents(tree: SummaryTree) -> DataFrame:
-    """Items with their parent's corners plo_i, phi_i: computed from the key's own corners, joined if regions are tight boxes."""
-    spec, items = tree.spec, tree.items()
-    if spec.region == "mbr":
-        up = [F.col(f"{s}_{i + 1}").alias(f"p{s}_{i + 1}") for i in range(spec.d) for s in ("lo", "hi")]
-        parents = tree.nodes.select(F.col("level").alias("parent_level"), F.col("prefix").alias("parent_key"), *up)
-        keyed = edges(tree).join(parents, ["parent_level", "parent_key"]).drop("parent_key", "parent_level")
-        return items.join(keyed, ["level", "key"], "left")
-    level = F.greatest(F.col("parent_level"), F.lit(0))
-    out = items
-    for i in range(spec.d):
-        low = low_corner(spec, i, level, F.col(f"lo_{i + 1}"))
-        out = out.withColumn(f"plo_{i + 1}", low).withColumn(f"phi_{i + 1}", high_corner(spec, i, level, low))
-    return out
-
-
 def examined(tree: SummaryTree, boxes: DataFrame, method: str = "auto") -> DataFrame:
     """All (box, item) pairs that a query looks at, with the item's kind ('in', 'cut', 'out'), round and weights.
 
@@ -76,7 +59,7 @@ def examined(tree: SummaryTree, boxes: DataFrame, method: str = "auto") -> DataF
     ready = normalised(boxes, spec)
     if method == "auto":
         method = "scan" if ready.limit(BROADCAST_BOXES + 1).count() <= BROADCAST_BOXES else "descend"
-    items = with_parents(tree)
+    items = tree.parented()
     box, own, parent = corners(spec, "blo", "bhi"), corners(spec, "lo", "hi"), corners(spec, "plo", "phi")
     if method == "scan":
         looks = (F.col("parent_level") < 0) | ~(disjoint(parent, box) | contained(parent, box))
@@ -95,17 +78,17 @@ def examined(tree: SummaryTree, boxes: DataFrame, method: str = "auto") -> DataF
         F.when(disjoint(own, box), "out").when(contained(own, box), "in").otherwise("cut").alias("kind"),
         (share(own) - F.when(root, 0.0).otherwise(share(parent))).alias("w"),
         *SUMMARY,
+        *(["page_no"] if "page_no" in items.columns else []),
     )
 
 
 def _descended(tree: SummaryTree, items: DataFrame, ready: DataFrame) -> DataFrame:
     spec = tree.spec
     box, own = corners(spec, "blo", "bhi"), corners(spec, "lo", "hi")
-    up = edges(tree).select("level", "key", "parent_key")
-    children = written(items.join(up, ["level", "key"], "left"), "children")
+    children = written(items.join(tree.parent_keys(), ["level", "key"], "left"), "children")
     found = [written(children.where("parent_level < 0").drop("parent_key").join(ready), "hop")]
-    for _ in range(spec.levels):
-        front = found[-1].where(~disjoint(own, box) & ~contained(own, box) & (F.col("level") < spec.levels))
+    for _ in range(tree.levels):
+        front = found[-1].where(~disjoint(own, box) & ~contained(own, box) & (F.col("level") < tree.levels))
         keys = front.select(F.col("level").alias("parent_level"), F.col("key").alias("parent_key"), *ready.columns)
         if keys.isEmpty():
             break
@@ -138,7 +121,7 @@ def pending(pairs: DataFrame, columns: list[Column]) -> DataFrame:
 def trace(tree: SummaryTree, boxes: DataFrame, agg: Aggregate, method: str = "auto") -> DataFrame:
     """All brackets of all boxes: qid, round, lower, estimate, upper, may_be_empty, is_exact, nodes_seen. One job; one shuffle by box and round."""
     pairs = examined(tree, boxes, method)
-    rounds = boxes.select("qid").crossJoin(boxes.sparkSession.range(tree.spec.levels + 1).select(F.col("id").cast("int").alias("round")))
+    rounds = boxes.select("qid").crossJoin(boxes.sparkSession.range(tree.levels + 1).select(F.col("id").cast("int").alias("round")))
     steps = rounds.join(totals(pairs), ["qid", "round"], "left")
     so_far = Window.partitionBy("qid").orderBy("round").rowsBetween(Window.unboundedPreceding, 0)
     zero = F.lit(0).cast("decimal(38,0)")
@@ -206,6 +189,13 @@ def guaranteed_error(lower: float | None, estimate: float | None, upper: float |
     return 0.0 if width <= 0 else float("inf") if not estimate else float(width) / abs(float(estimate))
 
 
+def guaranteed_error_column() -> Column:
+    """guaranteed_error() of a trace's rows."""
+    low, mid, high = (F.col(c).cast("double") for c in ("lower", "estimate", "upper"))
+    width = F.greatest(high - mid, mid - low)
+    return F.when(low.isNull() | high.isNull(), F.when(low.isNull() & high.isNull(), 0.0).otherwise(float("inf"))).when(width <= 0, 0.0).when(mid == 0, float("inf")).otherwise(width / F.abs(mid))
+
+
 Stop = Callable[[Bracket], bool]
 
 
@@ -285,7 +275,7 @@ class Answer:
         tag = f"bracket-answer-{id(self)}"
         spark.addTag(tag)
         try:
-            while self.state["round"] < self.tree.spec.levels:
+            while self.state["round"] < self.tree.levels:
                 b = self._step()
                 yield b
                 if stop(b):

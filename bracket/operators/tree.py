@@ -30,15 +30,36 @@ class SummaryTree:
     cells: DataFrame
     nodes: DataFrame
 
+    @property
+    def levels(self) -> int:
+        return self.spec.levels
+
     def items(self) -> DataFrame:
-        """Nodes and leaves as one relation: level, key, parent_level, corners, summary, deepest_child_level."""
+        """Nodes and leaves as one relation: level, key, parent_level, corners, summary, deepest_child_level; page_no if paginated."""
         spec = self.spec
+        page = ["page_no"] if "page_no" in self.nodes.columns else []
         corners = [c for i in range(spec.d) for c in (f"lo_{i + 1}", f"hi_{i + 1}")]
-        inner = self.nodes.select("level", F.col("prefix").alias("key"), "parent_level", "deepest_child_level", *corners, *SUMMARY)
+        inner = self.nodes.select("level", F.col("prefix").alias("key"), "parent_level", "deepest_child_level", *corners, *SUMMARY, *page)
         own = [F.col(code).alias(f"{side}_{i + 1}") for i, code in enumerate(spec.codes) for side in ("lo", "hi")]
-        leaf = self.cells.select(F.lit(spec.levels).alias("level"), F.col("z").alias("key"), "parent_level", F.lit(spec.levels).alias("deepest_child_level"), *own, *cell_summary())
+        leaf = self.cells.select(F.lit(spec.levels).alias("level"), F.col("z").alias("key"), "parent_level", F.lit(spec.levels).alias("deepest_child_level"), *own, *cell_summary(), *page)
         return inner.unionByName(leaf)
 
+    def parented(self) -> DataFrame:
+        """Items with their parent's corners plo_i, phi_i: computed from the key's own corners, joined if regions are tight boxes."""
+        spec, items = self.spec, self.items()
+        if spec.region == "mbr":
+            up = [F.col(f"{s}_{i + 1}").alias(f"p{s}_{i + 1}") for i in range(spec.d) for s in ("lo", "hi")]
+            parents = self.nodes.select(F.col("level").alias("parent_level"), F.col("prefix").alias("parent_key"), *up)
+            keyed = edges(self).join(parents, ["parent_level", "parent_key"]).drop("parent_key", "parent_level")
+            return items.join(keyed, ["level", "key"], "left")
+        level = F.greatest(F.col("parent_level"), F.lit(0))
+        low = {i: low_corner(spec, i, level, F.col(f"lo_{i + 1}")) for i in range(spec.d)}
+        placed = items.select("*", *[c.alias(f"plo_{i + 1}") for i, c in low.items()])
+        return placed.select("*", *[high_corner(spec, i, level, F.col(f"plo_{i + 1}")).alias(f"phi_{i + 1}") for i in range(spec.d)])
+
+    def parent_keys(self) -> DataFrame:
+        return edges(self).select("level", "key", "parent_key")
+
     def cached(self) -> SummaryTree:
         return replace(self, cells=self.cells.cache(), nodes=self.nodes.cache())
 

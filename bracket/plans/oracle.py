@@ -10,6 +10,10 @@ from bracket.plans.boxes import range_sql
 from bracket.sources.cubes import Cube
 
 
+#: Engines convert wide integers to doubles with a different last bit; variances are compared to about nine digits.
+COARSE = "CAST(round({0} / 1000) AS BIGINT)"
+
+
 def z_sql(cube: Cube) -> str:
     spec, key, at = cube.spec, "0::BIGINT", [d.bits for d in cube.spec.dims]
     for row in spec.schedule:
@@ -27,7 +31,7 @@ def cells_sql(cube: Cube) -> str:
     return f"SELECT {z_sql(cube)} AS z, {codes}, item_cnt, val FROM (SELECT {codes}, count(*) AS item_cnt, {val} AS val FROM ({cube.facts_sql()}) WHERE {known} GROUP BY {codes})"
 
 
-def tree_ctes(cube: Cube) -> str:
+def tree_ctes(cube: Cube, keep: str = "true") -> str:
     """CTEs cells, nodes and items of a cube (block regions)."""
     spec = cube.spec
     stats = "sum(item_cnt)::BIGINT AS n, count(*) AS c, sum(greatest(val, 0))::BIGINT AS pos, sum(least(val, 0))::BIGINT AS neg, sum(val::HUGEINT * val)::HUGEINT AS q, max(val) AS mx, min(val) AS mn"
@@ -41,7 +45,8 @@ def tree_ctes(cube: Cube) -> str:
     own = "CASE b.level " + " ".join(f"WHEN {k} THEN {1 << spec.key_shift(k)}::BIGINT" for k in range(spec.levels + 1)) + " END"
     corner = ", ".join(f"lo_{i + 1}, hi_{i + 1}" for i in range(spec.d))
     leaf = ", ".join(f"d{i + 1} AS lo_{i + 1}, d{i + 1} AS hi_{i + 1}" for i in range(spec.d))
-    return f"""cells AS (SELECT * FROM ({cells_sql(cube)})),
+    return f"""all_cells AS (SELECT * FROM ({cells_sql(cube)})),
+cells AS (SELECT * FROM all_cells WHERE {keep}),
 raw AS ({' UNION ALL '.join(levels)}),
 blocks AS (
   SELECT level, key, n_children, {corner}, n, c, pos, neg, q, mx, mn FROM raw
@@ -56,10 +61,10 @@ items AS (
 )"""
 
 
-def nodes_sql(cube: Cube) -> str:
+def nodes_sql(cube: Cube, keep: str = "true") -> str:
     spec = cube.spec
     corner = ", ".join(f"lo_{i + 1}, hi_{i + 1}" for i in range(spec.d))
-    return f"""WITH {tree_ctes(cube)},
+    return f"""WITH {tree_ctes(cube, keep)},
 deep AS (SELECT parent_level AS level, parent_key AS key, max(level) AS deepest_child_level FROM items GROUP BY 1, 2)
 SELECT level, key AS prefix, parent_level, deepest_child_level, n_children, {corner}, n, c, pos, neg, q::DOUBLE AS q, mx, mn
 FROM items JOIN deep USING (level, key) WHERE n_children > 0"""
@@ -131,22 +136,49 @@ st AS (SELECT * FROM state LEFT JOIN hanging USING (qid, round))"""
     a, m, b = forms[agg]
     flags = "e_c = 0 AS may_be_empty, p_c = 0 AS is_exact, seen::BIGINT AS nodes_seen"
     if agg in ("count", "sum"):
-        return f"{ctes} SELECT qid, round, ({a})::BIGINT AS lower, round(greatest(({a})::DOUBLE, least(({b})::DOUBLE, {m})), 2) AS estimate, ({b})::BIGINT AS upper, {flags} FROM st"
+        return f"{ctes} SELECT qid, round, ({a})::BIGINT AS lower, greatest(({a})::DOUBLE, least(({b})::DOUBLE, {m})) AS estimate, ({b})::BIGINT AS upper, {flags} FROM st"
     so_far = "OVER (PARTITION BY qid ORDER BY round ROWS UNBOUNDED PRECEDING)"
-    return f"{ctes} SELECT qid, round, round(max({a}) {so_far}, 4) AS lower, round(min({b}) {so_far}, 4) AS upper, {flags} FROM st"
+    form = COARSE if agg in ("var", "stddev") else "{0}"
+    return f"{ctes} SELECT qid, round, {form.format(f'max({a}) {so_far}')} AS lower, {form.format(f'min({b}) {so_far}')} AS upper, {flags} FROM st"
 
 
 def exact_sql(cube: Cube, agg: str, n: int, seed: int) -> str:
     inside = " AND ".join(f"d{i} BETWEEN x.blo_{i} AND x.bhi_{i}" for i in range(1, cube.spec.d + 1))
+    mean = "sum(val)::DOUBLE / count(val)::DOUBLE"
+    var = f"CASE WHEN count(val) > 0 THEN greatest(0.0, sum(val::HUGEINT * val)::DOUBLE / count(val)::DOUBLE - ({mean}) * ({mean})) END"
     value = {
         "count": "coalesce(sum(item_cnt), 0)::BIGINT",
         "sum": "coalesce(sum(val), 0)::BIGINT",
-        "avg": "round(sum(val)::DOUBLE / count(val)::DOUBLE, 4)",
-        "avg_item": "round(sum(val)::DOUBLE / sum(item_cnt)::DOUBLE, 4)",
+        "avg": mean,
+        "avg_item": "sum(val)::DOUBLE / sum(item_cnt)::DOUBLE",
         "max": "max(val)::DOUBLE",
         "min": "min(val)::DOUBLE",
-        "var": "round(greatest(0.0, sum(val::HUGEINT * val)::DOUBLE / count(val)::DOUBLE - (sum(val)::DOUBLE / count(val)::DOUBLE) * (sum(val)::DOUBLE / count(val)::DOUBLE)), 4)",
-        "stddev": "round(sqrt(greatest(0.0, sum(val::HUGEINT * val)::DOUBLE / count(val)::DOUBLE - (sum(val)::DOUBLE / count(val)::DOUBLE) * (sum(val)::DOUBLE / count(val)::DOUBLE))), 4)",
+        "var": COARSE.format(var),
+        "stddev": COARSE.format(f"sqrt({var})"),
         "median": "quantile_cont(val::DOUBLE, 0.5)",
     }[agg]
     return f"WITH cells AS ({cells_sql(cube)}), boxes AS ({boxes_sql(cube, n, seed)}) SELECT qid, {value} AS value FROM boxes x LEFT JOIN cells ON {inside} GROUP BY qid"
+
+
+def paged_ctes(cube: Cube, nodes_per_page: int, cells_per_page: int) -> str:
+    """Page numbers by one ordering each."""
+    return f"""pn AS (SELECT level, key, (row_number() OVER (ORDER BY level, key) - 1) // {nodes_per_page} AS page_no FROM raw),
+pc AS (SELECT *, (row_number() OVER (ORDER BY z) - 1) // {cells_per_page} AS page_no FROM cells)"""
+
+
+def ideal_sql(cube: Cube, n: int, seed: int, nodes_per_page: int, cells_per_page: int) -> str:
+    inside = " AND ".join(f"d{i} BETWEEN x.blo_{i} AND x.bhi_{i}" for i in range(1, cube.spec.d + 1))
+    return f"""WITH cells AS ({cells_sql(cube)}), pc AS (SELECT *, (row_number() OVER (ORDER BY z) - 1) // {cells_per_page} AS page_no FROM cells), boxes AS ({boxes_sql(cube, n, seed)})
+SELECT qid, count(DISTINCT page_no) AS index_pages, coalesce(max(page_no) - min(page_no) + 1, 0)::BIGINT AS scan_pages FROM boxes x LEFT JOIN pc ON {inside} GROUP BY qid"""
+
+
+def tree_pages_sql(cube: Cube, n: int, seed: int, nodes_per_page: int, cells_per_page: int) -> str:
+    """Pages of a run to exactness."""
+    levels = cube.spec.levels
+    return f"""WITH {tree_ctes(cube)}, {visited_ctes(cube, n, seed)}, {paged_ctes(cube, nodes_per_page, cells_per_page)},
+met AS (
+  SELECT s.qid, s.level = {levels} AS leaf, coalesce(pc.page_no, pn.page_no) AS page_no FROM seen s
+  LEFT JOIN pn ON s.level < {levels} AND pn.level = s.level AND pn.key = s.key LEFT JOIN pc ON s.level = {levels} AND pc.z = s.key WHERE s.kind <> 'out'
+)
+SELECT x.qid, count(DISTINCT page_no) FILTER (NOT leaf) AS inner_pages, count(DISTINCT page_no) FILTER (leaf) AS leaf_pages, count(leaf) AS nodes
+FROM boxes x LEFT JOIN met USING (qid) GROUP BY x.qid"""

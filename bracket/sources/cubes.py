@@ -48,7 +48,7 @@ def ranked(column: str, values: list[str]) -> str:
 
 
 SEGMENTS = ["AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY"]
-EVENT_TYPES = ["click", "error", "login", "purchase", "view"]
+EVENT_TYPES = ["click", "error", "purchase", "signup", "view"]
 SHIP_MONTH = "(year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1"
 
 #: Fixed values of the skewed cube: prime, row multipliers, one multiplier a dimension, and the domains.
@@ -86,12 +86,15 @@ class Cube:
     joins: tuple[tuple[str, str, str], ...]
     codes: tuple[str, ...]
     measure: str
+    where: str = ""
 
     def facts(self, spark: SparkSession, sf_dir: str) -> DataFrame:
         """Rows with dimension codes and the measure m. Dimension tables join by equality; Spark picks a broadcast where their size allows."""
         df = table(spark, sf_dir, self.fact)
         for name, own, other in self.joins:
             df = df.join(table(spark, sf_dir, name), F.col(own) == F.col(other))
+        if self.where:
+            df = df.where(self.where)
         return df.selectExpr(*[f"CAST({SPARK.fill(e)} AS INT) AS d{i + 1}" for i, e in enumerate(self.codes)], *([f"{self.measure} AS m"] if self.measure else []))
 
     def cells(self, spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -103,7 +106,7 @@ class Cube:
     def facts_sql(self) -> str:
         source = self.fact + "".join(f" JOIN {t} ON {a} = {b}" for t, a, b in self.joins)
         cols = [f"CAST({DUCK.fill(e)} AS INT) AS d{i + 1}" for i, e in enumerate(self.codes)]
-        return f"SELECT {', '.join(cols)}, {self.measure or '1'} AS m FROM {source}"
+        return f"SELECT {', '.join(cols)}, {self.measure or '1'} AS m FROM {source}" + (f" WHERE {self.where}" if self.where else "")
 
 
 def _spec(name: str, **sizes: int) -> CubeSpec:
@@ -143,7 +146,7 @@ CUBES: dict[str, Cube] = {
     ),
     "skew11": Cube(CubeSpec("skew11", tuple(Dimension(f"x{k}", n) for k, n in enumerate(SKEW_SIZES))), "lineitem", (), tuple(_skewed_code(k) for k in range(11)), cents("l_extendedprice")),
     "events4": Cube(
-        _spec("events4", day=31, hour=24, kind=5, k=100), "events", (), ("{days ts; 2024-01-01}", "hour(ts)", ranked("event_type", EVENT_TYPES), "{json_k props}"), cents("value")
+        _spec("events4", day=30, hour=24, kind=5, k=100), "events", (), ("{days ts; 2024-01-01}", "hour(ts)", ranked("event_type", EVENT_TYPES), "{json_k props}"), cents("value")
     ),
     "acct3": Cube(_spec("acct3", nation=25, segment=5, slot=64), "customer", (), ("c_nationkey", ranked("c_mktsegment", SEGMENTS), "c_custkey % 64"), f"{cents('c_acctbal')} - 400000"),
     "orders3": Cube(
@@ -155,6 +158,13 @@ CUBES: dict[str, Cube] = {
     ),
 }
 
+#: Orders by calendar (year, month and day as rungs of one dimension) and by plain days, for boxes that are calendar units.
+CALENDAR = "(year(o_orderdate) - 1995) * 512 + month(o_orderdate) * 32 + day(o_orderdate)"
+CUBES["orders_calendar"] = Cube(
+    CubeSpec("orders_calendar", (Dimension("date", 4096, 12, (3, 4, 5)), Dimension("priority", 5)), splitter="hierarchy"), "orders", (), (CALENDAR, CUBES["orders3"].codes[1]), cents("o_totalprice")
+)
+CUBES["orders_days"] = Cube(_spec("orders_days", day=2500, priority=5), "orders", (), CUBES["orders3"].codes[:2], cents("o_totalprice"))
+
 #: The worked example's cells (x, y, items) and its box.
 TOY_CELLS = [(0, 0, 3), (1, 0, 1), (0, 1, 4), (2, 0, 3), (2, 1, 1), (3, 0, 1), (0, 2, 2), (1, 3, 5), (2, 2, 1), (3, 3, 4)]
 TOY_BOX = [(0, 2), (0, 1)]
