@@ -1,8 +1,9 @@
 """Toxicity grades by cumulative-link ordinal regression on sparse text features.
 
 Grades. Labels say toxic or not; the ordered grades are drawn from them: 0 for a clean row, and 1 to GRADES for a toxic
-row by the density of words that are typical of toxic rows (equal thirds in the training sample). Features are the
-TERMS words whose document frequencies in the sample differ most between the labels, as log(1 + count). One weight vector is
+row by how many of its words are typical of toxic rows (equal thirds in the training sample). Features are the
+TERMS words and word beginnings (inflected forms share them) whose document frequencies in the sample differ most between the
+labels, as log(1 + count). One weight vector is
 shared by all thresholds; the model is P(grade > k) = sigmoid(w x - t_k) with rising t_k, and severity is the expected grade, the sum
 of these probabilities.
 
@@ -18,32 +19,52 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from bracket.llm.learning import held_out, labelled_sample
 from bracket.session import discard, ship
 
 SAMPLE_ROWS = 8000
-TERMS = 512
+TERMS = 1024
 GRADES = 3
-STEPS, RATE, DECAY = 400, 0.05, 1e-3
+STEPS, RATE, DECAY = 600, 0.05, 2e-5
+BEGINNINGS = (4, 5, 6, 7, 8)
+WORD_CACHE = 150_000
 WORD = re.compile(r"[^\W\d_]+")
 NATIVE_WORD = r"[^\p{L}]+"
 
 
+class TermsOf(dict):
+    """The features of a word: of itself and of its beginnings."""
+
+    def __init__(self, terms: dict[str, int]):
+        super().__init__()
+        self.terms = terms
+
+    def __missing__(self, word: str) -> tuple[int, ...]:
+        names = [word, *(f"{word[:n]}-" for n in BEGINNINGS if len(word) > n)]
+        found = tuple(self.terms[x] for x in names if x in self.terms)
+        if len(self) < WORD_CACHE:
+            self[word] = found
+        return found
+
+
 @dataclass
 class Ordinal:
     terms: dict[str, int]
     weights: np.ndarray
     thresholds: np.ndarray  # rising, one below each grade from 1 on
 
+    def __post_init__(self) -> None:
+        self.of = TermsOf(self.terms)
+
     def features(self, text: str | None) -> dict[int, float]:
-        get = self.terms.get
-        found = Counter(k for w in WORD.findall((text or "").lower()) if (k := get(w)) is not None)
+        found = Counter(chain.from_iterable(map(self.of.__getitem__, WORD.findall((text or "").lower()))))
         return {k: np.log1p(n) for k, n in found.items()}
 
     def exceed(self, text: str | None) -> np.ndarray:
@@ -53,17 +74,25 @@ class Ordinal:
         return 1 / (1 + np.exp(np.clip(self.thresholds - at, -500, 500)))
 
 
+def folded(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Rows without features, which most clean ones are, as one weighted row for each grade: rows, grades, how many each stands for."""
+    some = x.any(axis=1)
+    grade, n = np.unique(y[~some], return_counts=True)
+    return np.concatenate([x[some], np.zeros((len(grade), x.shape[1]), x.dtype)]), np.concatenate([y[some], grade]), np.concatenate([np.ones(some.sum()), n])
+
+
 def fit_ordinal(x: np.ndarray, y: np.ndarray, grades: int = GRADES) -> tuple[np.ndarray, np.ndarray]:
-    """Maximum likelihood by Adam; thresholds are a first one and positive steps."""
+    """Maximum likelihood by Adam, toxic and clean rows weighing the same; thresholds are a first one and positive steps."""
+    x, y, many = folded(x.astype(np.float32), y)
     rows, cols = x.shape
     w = np.zeros(cols)
     base, steps = np.array([2.0]), np.zeros(grades - 1)
     params = [w, base, steps]
     first, second = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params]
-    weight = np.where(y > 0, 0.5 / max(1, (y > 0).sum()), 0.5 / max(1, (y == 0).sum()))
+    weight = many * np.where(y > 0, 0.5 / max(1, many[y > 0].sum()), 0.5 / max(1, many[y == 0].sum()))
     for step in range(1, STEPS + 1):
         t = np.concatenate([base, base + np.cumsum(np.exp(steps))])
-        at = x @ w
+        at = (x @ w.astype(np.float32)).astype(np.float64)
         above = 1 / (1 + np.exp(np.clip(t[None, :] - at[:, None], -60, 60)))
         upper = np.concatenate([np.ones((rows, 1)), above], axis=1)
         lower = np.concatenate([above, np.zeros((rows, 1))], axis=1)
@@ -75,7 +104,7 @@ def fit_ordinal(x: np.ndarray, y: np.ndarray, grades: int = GRADES) -> tuple[np.
         np.add.at(d_t, np.maximum(y - 1, 0), np.where(y > 0, weight * up / own, 0))
         np.add.at(d_t, np.minimum(y, grades - 1), np.where(y < grades, -weight * low / own, 0))
         d_steps = np.array([d_t[k + 1 :].sum() * np.exp(steps[k]) for k in range(grades - 1)])
-        grads = [x.T @ d_at + DECAY * w, np.array([d_t.sum()]), d_steps]
+        grads = [x.T @ d_at.astype(np.float32) + DECAY * w, np.array([d_t.sum()]), d_steps]
         for p, g, m, v in zip(params, grads, first, second, strict=True):
             m += 0.1 * (g - m)
             v += 0.001 * (g * g - v)
@@ -92,7 +121,13 @@ def train(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, te
     if not n0 or not n1:
         discard(sample)
         return None
-    words = sample.select((F.col("label") > 0).cast("int").alias("toxic"), F.explode(F.array_distinct(F.split(F.lower(F.coalesce("text", F.lit(""))), NATIVE_WORD))).alias("w"))
+    split = F.array_distinct(F.split(F.lower(F.coalesce("text", F.lit(""))), NATIVE_WORD))
+
+    def begun(n: int) -> Column:
+        return F.transform(F.filter("w", lambda w: F.length(w) > n), lambda w: F.concat(F.substring(w, 1, n), F.lit("-")))
+
+    parted = sample.select((F.col("label") > 0).cast("int").alias("toxic"), split.alias("w"))
+    words = parted.select("toxic", F.explode(F.array_distinct(F.concat("w", *map(begun, BEGINNINGS)))).alias("w"))
     seen = words.where("w != ''").groupBy("w").agg(F.sum("toxic").alias("a"), F.sum(1 - F.col("toxic")).alias("b"))
     odds = F.log(((F.col("a") + 0.5) * (n0 + 1)) / ((F.col("b") + 0.5) * (n1 + 1)))
     gap = F.abs(F.col("a") / n1 - F.col("b") / n0) / F.sqrt((F.col("a") + F.col("b") + 1) / (n0 + n1))
@@ -103,22 +138,22 @@ def train(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, te
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            xs, dense = [], []
+            xs, hits = [], []
             for text in batch.column(0).to_pylist():
                 x = np.zeros(len(known), dtype=np.float32)
                 found = count.features(text)
                 x[list(found)] = list(found.values())
                 xs.append(x.tobytes())
-                dense.append(sum(np.expm1(v) for k, v in found.items() if k in typical) / (1 + len(WORD.findall(text or ""))))
-            yield pa.RecordBatch.from_arrays([pa.array(xs, pa.binary()), pa.array(dense, pa.float64()), batch.column(1)], names=["x", "dense", "label"])
+                hits.append(sum(not typical.isdisjoint(count.of[w]) for w in WORD.findall((text or "").lower())))
+            yield pa.RecordBatch.from_arrays([pa.array(xs, pa.binary()), pa.array(hits, pa.int64()), batch.column(1)], names=["x", "hits", "label"])
 
-    got = sample.orderBy("doc_id").select("text", "label").mapInArrow(rows, "x binary, dense double, label int").toArrow()
+    got = sample.orderBy("doc_id").select("text", "label").mapInArrow(rows, "x binary, hits long, label int").toArrow()
     discard(sample)
     x = np.frombuffer(b"".join(got["x"].to_pylist()), dtype=np.float32).reshape(len(got), -1)
-    toxic, dense = got["label"].to_numpy() > 0, got["dense"].to_numpy()
-    cuts = np.quantile(dense[toxic], [k / GRADES for k in range(1, GRADES)])
-    grade = np.where(toxic, 1 + np.searchsorted(cuts, dense, side="right"), 0)
-    weights, thresholds = fit_ordinal(x.astype(np.float64), grade)
+    toxic, hits = got["label"].to_numpy() > 0, got["hits"].to_numpy()
+    cuts = np.quantile(hits[toxic], [k / GRADES for k in range(1, GRADES)])
+    grade = np.where(toxic, 1 + np.searchsorted(cuts, hits, side="right"), 0)
+    weights, thresholds = fit_ordinal(x, grade)
     return Ordinal(known, weights, thresholds)
 
 
