@@ -31,8 +31,10 @@ from pyspark.sql import DataFrame
 from bracket.session import ship
 
 NEVER = 1 << 40
-#: Words in each of a cache's two generations: bounds a worker's memory.
-CACHE_WORDS = 600_000
+#: Words in each of a cache's two generations, pre-tokens and pairs that a model remembers: these bound a worker's memory.
+CACHE_WORDS = 350_000
+CACHE_PIECES = 120_000
+CACHE_PAIRS = 400_000
 #: Characters that Python's split() takes as white space and Unicode's White_Space property doesn't.
 ODD_SPACE = re.compile("[\x1c-\x1f]")
 SPACE = regex.compile(r"\p{White_Space}+")
@@ -45,19 +47,63 @@ def byte_letters() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + k): b for k, b in enumerate(rest)}
 
 
-class BpeModel:
-    """A byte-level vocabulary with word ends, read from a tokenizer file."""
+class Vocabulary:
+    """What text needs before its words are encoded, and what decoding needs: special tokens and the entries' strings."""
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
-        model, self.end = spec["model"], spec["model"]["end_of_word_suffix"]
-        vocab: dict[str, int] = model["vocab"]
+        self.end: str = spec["model"]["end_of_word_suffix"]
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
+        self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")")
+        vocab: dict[str, int] = spec["model"]["vocab"]
+        text = [b""] * (max([*vocab.values(), *self.special.values()]) + 1)
+        for t, k in [*vocab.items(), *self.special.items()]:
+            text[k] = t.encode() + b" "
+        self.lengths = np.array([len(t) for t in text], dtype=np.int64)
+        self.offsets = np.cumsum(self.lengths) - self.lengths
+        self.blob = np.frombuffer(b"".join(text), dtype=np.uint8)
+        self.prepare(spec, vocab)
+
+    def prepare(self, spec: dict, vocab: dict[str, int]) -> None:
+        """For what else a subclass takes from the file."""
+
+    def parts(self, text: str) -> Iterator[str | int]:
+        """A text's words in lower case, and the ids of special tokens between them."""
+        if "<|" not in text:
+            yield from normal_words(text)
+            return
+        for k, part in enumerate(self.cut.split(text)):
+            if k % 2:
+                yield self.special[part]
+            else:
+                yield from normal_words(part)
+
+    def text(self, k: int) -> str:
+        """The string of one id."""
+        at = int(self.offsets[k])
+        return self.blob[at : at + int(self.lengths[k]) - 1].tobytes().decode()
+
+    def decode(self, ids: np.ndarray) -> bytes:
+        """The text of ids in UTF-8: the entries' strings joined by a space, in pieces of bounded memory."""
+        out = []
+        for k in range(0, len(ids), 1 << 16):
+            part = ids[k : k + (1 << 16)]
+            lengths = self.lengths[part]
+            ends = np.cumsum(lengths)
+            at = np.repeat(self.offsets[part] - ends + lengths, lengths)
+            at += np.arange(len(at))
+            out.append(self.blob[at].tobytes())
+        return b"".join(out)[:-1]
+
+
+class BpeModel(Vocabulary):
+    """A byte-level vocabulary with word ends and its merges, read from a tokenizer file."""
+
+    def prepare(self, spec: dict, vocab: dict[str, int]) -> None:
         split = next(p for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
         self.pieces = regex.compile(split["pattern"]["Regex"])
-        self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")")
-        size = max([*vocab.values(), *self.special.values()]) + 1
+        size = len(self.lengths)
         letters = byte_letters()
         # A word is spelled with chr(byte), its last byte with chr(256 + byte).
         spelled: list[str] = [""] * size
@@ -66,7 +112,7 @@ class BpeModel:
         self.rank = [-1] * size
         self.left, self.right = [-1] * size, [-1] * size
         self.merged: dict[int, int] = {}
-        for k, pair in enumerate(model["merges"]):
+        for k, pair in enumerate(spec["model"]["merges"]):
             a, b = pair if isinstance(pair, list) else pair.split(" ")
             x, y, t = vocab[a], vocab[b], vocab[a + b]
             self.merged[x << 20 | y] = k
@@ -80,17 +126,13 @@ class BpeModel:
         self.automaton.make_automaton()
         self.pairs: dict[int, bool] = {}
         self.words: dict[str, list[int]] = {}
-        text = [b""] * size
-        for t, k in [*vocab.items(), *self.special.items()]:
-            text[k] = t.encode() + b" "
-        self.lengths = np.array([len(t) for t in text], dtype=np.int64)
-        self.offsets = np.cumsum(self.lengths) - self.lengths
-        self.blob = np.frombuffer(b"".join(text), dtype=np.uint8)
 
     def compatible(self, a: int, b: int) -> bool:
         """Whether the border between neighbours a and b stays open while their own merges run in rank order."""
         key = a << 20 | b
         if (known := self.pairs.get(key)) is None:
+            if len(self.pairs) >= CACHE_PAIRS:
+                self.pairs.clear()
             known = self.pairs[key] = self._replay(a, b)
         return known
 
@@ -148,23 +190,12 @@ class BpeModel:
         for piece in self.pieces.findall(word):
             ids = self.words.get(piece)
             if ids is None:
-                if len(self.words) >= CACHE_WORDS:
+                if len(self.words) >= CACHE_PIECES:
                     self.words.clear()
                 ids = self.words[piece] = self.encode_piece(piece)
             out += ids
         return out
 
-    def parts(self, text: str) -> Iterator[str | int]:
-        """A text's words in lower case, and the ids of special tokens between them."""
-        if "<|" not in text:
-            yield from normal_words(text)
-            return
-        for k, part in enumerate(self.cut.split(text)):
-            if k % 2:
-                yield self.special[part]
-            else:
-                yield from normal_words(part)
-
     def encode(self, text: str | None) -> np.ndarray:
         """A text's ids."""
         out: list[int] = []
@@ -172,23 +203,6 @@ class BpeModel:
             out += [part] if isinstance(part, int) else self.encode_word(part)
         return np.array(out, dtype="<u4")
 
-    def text(self, k: int) -> str:
-        """The string of one id."""
-        at = int(self.offsets[k])
-        return self.blob[at : at + int(self.lengths[k]) - 1].tobytes().decode()
-
-    def decode(self, ids: np.ndarray) -> bytes:
-        """The text of ids in UTF-8: the entries' strings joined by a space, in pieces of bounded memory."""
-        out = []
-        for k in range(0, len(ids), 1 << 16):
-            part = ids[k : k + (1 << 16)]
-            lengths = self.lengths[part]
-            ends = np.cumsum(lengths)
-            at = np.repeat(self.offsets[part] - ends + lengths, lengths)
-            at += np.arange(len(at))
-            out.append(self.blob[at].tobytes())
-        return b"".join(out)[:-1]
-
 
 def normal_words(text: str) -> list[str]:
     """NFC, character-wise lower case, cut at white space."""
@@ -202,6 +216,12 @@ def normal_words(text: str) -> list[str]:
     return text.split()
 
 
+@lru_cache(maxsize=2)
+def vocabulary(path: str) -> Vocabulary:
+    """The strings of a file, once for each worker process."""
+    return Vocabulary(path)
+
+
 @lru_cache(maxsize=2)
 def model(path: str) -> BpeModel:
     """The model of a file, once for each worker process."""
@@ -247,7 +267,7 @@ def own_words(path: str) -> WordTable:
     return WordTable(lambda words: (np.array(m.encode_word(w), dtype="<u4").tobytes() for w in words))
 
 
-def pack_text(m: BpeModel, table: WordTable, text: str | None) -> bytes:
+def pack_text(m: Vocabulary, table: WordTable, text: str | None) -> bytes:
     """A text's packed ids."""
     if not text:
         return b""

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from bracket.llm.bpe import BpeModel, WordTable, model, pack_text
+from bracket.llm.bpe import CACHE_PIECES, Vocabulary, WordTable, pack_text, vocabulary
 from bracket.session import ship, written
 
 CAPACITY = 4096
@@ -50,10 +50,10 @@ class LibraryWords:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True  # special strings are cut out of the text before
-        m = model(path)
+        m = vocabulary(path)
         self.end = np.zeros(len(m.lengths), dtype=bool)
         self.end[[k for k in range(len(m.lengths)) if m.text(k).endswith(m.end)]] = True
-        self.pieces = WordTable(self.encode_pieces)
+        self.pieces = WordTable(self.encode_pieces, CACHE_PIECES)
 
     def encode_pieces(self, pieces: list[str]) -> list[bytes]:
         if not pieces:
@@ -88,7 +88,7 @@ def cut_tokens(df: DataFrame, path: str, capacity: int = CAPACITY, with_ids: boo
     close = np.array([CLOSING], dtype="<u4").tobytes()
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m: BpeModel = model(path)
+        m: Vocabulary = vocabulary(path)
         table = library_words(path)
         for batch in batches:
             cols: list[list] = [[] for _ in fields]
