@@ -21,6 +21,7 @@ import re
 import unicodedata
 from collections.abc import Callable, Iterable, Iterator
 from functools import lru_cache
+from itertools import chain
 
 import ahocorasick
 import numpy as np
@@ -241,10 +242,12 @@ class WordTable:
         self.old: dict[str, bytes] = {}
 
     def learn(self, words: Iterable[str]) -> None:
-        unknown = {w for w in words if w not in self.young}
+        """Make sure that all these words are in the young generation."""
+        all_ = set(words)
+        unknown = all_.difference(self.young)
         if len(self.young) + len(unknown) > self.bound:
             self.young, self.old = {}, self.young
-            unknown = set(words)
+            unknown = all_
         new = []
         for w in unknown:
             if (packed := self.old.get(w)) is None:
@@ -276,6 +279,28 @@ def pack_text(m: Vocabulary, table: WordTable, text: str | None) -> bytes:
     return b"".join(np.array([p], dtype="<u4").tobytes() if isinstance(p, int) else table.pack([p]) for p in m.parts(text))
 
 
+def pack_texts(m: Vocabulary, table: WordTable, texts: Iterable[str | None], chars: int = 1 << 20) -> Iterator[bytes]:
+    """Packed ids of texts in order. New words of about `chars` characters of text are learned together: few large calls instead of many small ones."""
+    held: list[str] = []
+    size = 0
+
+    def out() -> Iterator[bytes]:
+        words = [None if "<|" in t else normal_words(t) for t in held]
+        table.learn(chain.from_iterable(w for w in words if w))
+        get = table.young.__getitem__
+        ready = [None if w is None else b"".join(map(get, w)) for w in words]
+        for t, packed in zip(held, ready, strict=True):
+            yield pack_text(m, table, t) if packed is None else packed
+
+    for text in texts:
+        held.append(text or "")
+        size += len(held[-1])
+        if size >= chars:
+            yield from out()
+            held, size = [], 0
+    yield from out()
+
+
 class Digits(dict):
     """Each id in decimal, with the space that follows."""
 
@@ -297,7 +322,7 @@ def encode_documents(df: DataFrame, path: str, text: str = "text", key: str = "d
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m, table, digits = model(path), own_words(path), Digits()
         for batch in batches:
-            packed = [pack_text(m, table, t) for t in batch.column(1).to_pylist()]
+            packed = list(pack_texts(m, table, batch.column(1).to_pylist()))
             cols = [batch.column(0).cast(pa.int64()), pa.array([len(p) // 4 for p in packed], pa.int64())]
             if with_ids:
                 cols.append(pa.array(packed, pa.binary()))

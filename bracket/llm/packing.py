@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from bracket.llm.bpe import CACHE_PIECES, Vocabulary, WordTable, pack_text, vocabulary
+from bracket.llm.bpe import CACHE_PIECES, Vocabulary, WordTable, pack_texts, vocabulary
 from bracket.session import ship, written
 
 CAPACITY = 4096
@@ -92,8 +92,8 @@ def cut_tokens(df: DataFrame, path: str, capacity: int = CAPACITY, with_ids: boo
         table = library_words(path)
         for batch in batches:
             cols: list[list] = [[] for _ in fields]
-            for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                packed = pack_text(m, table, text) + close
+            for key, ids in zip(batch.column(0).to_pylist(), pack_texts(m, table, batch.column(1).to_pylist()), strict=True):
+                packed = ids + close
                 for k, at in enumerate(range(0, len(packed), width)):
                     part = packed[at : at + width]
                     for col, x in zip(cols, (key, k, at // 4, len(part) // 4, zlib.crc32(part), part), strict=False):
