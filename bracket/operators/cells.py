@@ -30,7 +30,7 @@ def keyed(cells: DataFrame, spec: CubeSpec, buckets: int = MAX_BUCKETS) -> DataF
     return z.select("z", prefix_at(spec, spec.cut_level(buckets)).alias("cut"), *spec.codes, "item_cnt", "val")
 
 
-def merge_cells(cells: DataFrame, delta: DataFrame, spec: CubeSpec) -> DataFrame:
+def merge_cells(cells: DataFrame, delta: DataFrame, spec: CubeSpec, buckets: int = MAX_BUCKETS) -> DataFrame:
     """Cells after a delta (codes, item_cnt, val as changes): partial aggregation, then one shuffle. A cell without items is empty."""
     both = cells.select(*spec.codes, "item_cnt", "val").unionByName(delta.select(*spec.codes, "item_cnt", "val"))
-    return keyed(both.groupBy(*spec.codes).agg(F.sum("item_cnt").alias("item_cnt"), F.sum("val").alias("val")).where("item_cnt > 0"), spec)
+    return keyed(both.groupBy(*spec.codes).agg(F.sum("item_cnt").alias("item_cnt"), F.sum("val").alias("val")).where("item_cnt > 0"), spec, buckets)

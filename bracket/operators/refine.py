@@ -137,8 +137,9 @@ def trace(tree: SummaryTree, boxes: DataFrame, agg: Aggregate, method: str = "au
     out = state.select("qid", "round", lower.alias("lower"), estimate.alias("estimate"), upper.alias("upper"), (F.col("e_c") == 0).alias("may_be_empty"), (F.col("p_c") == 0).alias("is_exact"), F.col("seen").alias("nodes_seen"))
     if agg.nested:
         return out
-    # Any earlier bracket still holds: take the intersection.
-    out = out.withColumn("lower", F.max("lower").over(so_far)).withColumn("upper", F.min("upper").over(so_far))
+    # Any earlier bracket still holds: take the intersection, unless it has turned out that no cell is met.
+    some = ~(F.col("is_exact") & F.col("may_be_empty"))
+    out = out.withColumn("lower", F.when(some, F.max("lower").over(so_far))).withColumn("upper", F.when(some, F.min("upper").over(so_far)))
     return out.withColumn("estimate", F.greatest("lower", F.least("upper", "estimate")))
 
 
@@ -264,7 +265,8 @@ class Answer:
         lower, estimate, upper = self.agg.bracket()
         one = self.boxes.sparkSession.range(1).select(*cols).select(lower, estimate, upper).first()
         low, mid, high = (float(x) if x is not None else None for x in one)
-        if not self.agg.nested and (before := self.state.get("bracket")):
+        met = values["e_c"] or values["p_c"]
+        if not self.agg.nested and met and (before := self.state.get("bracket")):
             low = max((x for x in (low, before[0]) if x is not None), default=None)
             high = min((x for x in (high, before[1]) if x is not None), default=None)
         self.state["bracket"] = (low, high)

@@ -103,6 +103,8 @@ def build_tree(cells: DataFrame, spec: CubeSpec, method: str = "neighbour", keep
     method: 'neighbour' (primary), or 'rollup' and 'cascade', which count children from scratch and cross-check it.
     """
     leaves = neighbour_levels(cells, spec)
+    if keep_chains:
+        leaves = leaves.withColumn("parent_level", F.lit(spec.levels - 1))
     if method == "neighbour":
         nodes = _nodes(leaves, spec, keep_chains)
     else:
@@ -111,9 +113,8 @@ def build_tree(cells: DataFrame, spec: CubeSpec, method: str = "neighbour", keep
 
 
 def _nodes(leaves: DataFrame, spec: CubeSpec, keep_chains: bool) -> DataFrame:
-    deepest = F.lit(spec.levels - 1) if keep_chains else F.col("parent_level")
     level, parts = F.col("level"), [F.col("lcp_prev"), F.col("lcp_next")]
-    blocks = leaves.withColumn("level", F.explode(F.sequence(F.lit(0), deepest))) if keep_chains else leaves.where("parent_level >= 0").withColumn("level", F.explode(F.sequence(F.lit(0), deepest)))
+    blocks = leaves.where("parent_level >= 0").withColumn("level", F.explode(F.sequence(F.lit(0), F.col("parent_level"))))
     rows = blocks.select(
         "level",
         prefix(spec, level).alias("prefix"),

@@ -57,7 +57,7 @@ def apply_batch(tree: SummaryTree, delta: DataFrame, buckets: int = MAX_BUCKETS)
     narrow = written(keyed(delta.groupBy(*spec.codes).agg(F.sum("item_cnt").cast("long").alias("item_cnt"), F.sum("val").cast("long").alias("val")), spec, buckets), "delta")
     touched = F.broadcast(narrow.select("cut").distinct())
     base = tree.cells.select("z", "cut", *spec.codes, "item_cnt", "val", "parent_level")
-    fresh = merge_cells(base.join(touched, "cut", "left_semi"), narrow, spec)
+    fresh = merge_cells(base.join(touched, "cut", "left_semi"), narrow, spec, buckets)
     cells = written(base.join(touched, "cut", "left_anti").unionByName(fresh.withColumn("parent_level", F.lit(None).cast("int"))), "cells")
     rows = _bucket_levels(cells, spec).cache()
     edge = F.broadcast(rows.select("cut", F.greatest("lcp_prev", "lcp_next").alias("_edge")))

@@ -138,8 +138,9 @@ st AS (SELECT * FROM state LEFT JOIN hanging USING (qid, round))"""
     if agg in ("count", "sum"):
         return f"{ctes} SELECT qid, round, ({a})::BIGINT AS lower, greatest(({a})::DOUBLE, least(({b})::DOUBLE, {m})) AS estimate, ({b})::BIGINT AS upper, {flags} FROM st"
     so_far = "OVER (PARTITION BY qid ORDER BY round ROWS UNBOUNDED PRECEDING)"
+    some = "CASE WHEN NOT (p_c = 0 AND e_c = 0) THEN"
     form = COARSE if agg in ("var", "stddev") else "{0}"
-    return f"{ctes} SELECT qid, round, {form.format(f'max({a}) {so_far}')} AS lower, {form.format(f'min({b}) {so_far}')} AS upper, {flags} FROM st"
+    return f"{ctes} SELECT qid, round, {some} {form.format(f'max({a}) {so_far}')} END AS lower, {some} {form.format(f'min({b}) {so_far}')} END AS upper, {flags} FROM st"
 
 
 def exact_sql(cube: Cube, agg: str, n: int, seed: int) -> str:
