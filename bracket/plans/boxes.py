@@ -38,9 +38,14 @@ def random_boxes(spark: SparkSession, spec: CubeSpec, n: int, seed: int = 1) ->
     return spark.range(n).withColumnRenamed("id", "qid").selectExpr("qid", *cols)
 
 
+def kind_sql(spec: CubeSpec, seed: int) -> list[str]:
+    """SQL of each dimension's kind of range."""
+    return [f"CASE WHEN {u} < {PREFIX} THEN 'prefix' WHEN {u} < {PREFIX + INTERIOR} THEN 'interior' WHEN {u} < {PREFIX + INTERIOR + POINT} THEN 'point' ELSE 'full' END" for u in (f"({draw('qid', i, 0, seed)} % 100)" for i in range(spec.d))]
+
+
 def box_mix(spark: SparkSession, spec: CubeSpec, n: int, seed: int = 1) -> DataFrame:
     """How often each kind of range is drawn: kind, ranges."""
-    kinds = [f"CASE WHEN {u} < {PREFIX} THEN 'prefix' WHEN {u} < {PREFIX + INTERIOR} THEN 'interior' WHEN {u} < {PREFIX + INTERIOR + POINT} THEN 'point' ELSE 'full' END" for u in (f"({draw('qid', i, 0, seed)} % 100)" for i in range(spec.d))]
+    kinds = kind_sql(spec, seed)
     return spark.range(n).withColumnRenamed("id", "qid").select(F.explode(F.array(*map(F.expr, kinds))).alias("kind")).groupBy("kind").agg(F.count("*").alias("ranges"))
 
 

@@ -16,7 +16,7 @@ from bracket.operators.refine import exact, first_round, trace
 from bracket.operators.summary import aggregate, exact_holistic
 from bracket.operators.tree import SummaryTree, build_tree, edges, tree_stats
 from bracket.plans import oracle
-from bracket.plans.boxes import box_from_predicate, box_mix, boxes_of, random_boxes
+from bracket.plans.boxes import box_from_predicate, box_mix, boxes_of, kind_sql, random_boxes
 from bracket.session import written
 from bracket.sources.cubes import CUBES, TOY_BOX, TOY_CELLS, TOY_SPEC, Cube, table, toy_cells
 from bracket.streaming import updates as streams
@@ -81,7 +81,7 @@ def boxes_plain(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 add("boxes_random", boxes_plain, oracle.boxes_sql(SKEW, 2000, SEED).replace("blo_", "lo_").replace("bhi_", "hi_"))
-add("box_mix", lambda s, d: box_mix(s, SKEW.spec, 30_000, SEED))
+add("box_mix", lambda s, d: box_mix(s, SKEW.spec, 30_000, SEED), f"SELECT kind, count(*) AS ranges FROM (SELECT unnest([{', '.join(kind_sql(SKEW.spec, SEED))}]) AS kind FROM range(30000) t(qid)) GROUP BY kind")
 
 
 def bracket_columns(brackets: DataFrame, name: str) -> DataFrame:
@@ -414,7 +414,13 @@ add(
     lambda s, d: seconds(streams.drained(streams.sliding(event_stream(s, d)), "sliding", "complete")),
     f"SELECT start, start + 3600 AS \"end\", count(*) AS n, sum(cents)::BIGINT AS cents FROM (SELECT {_EPOCH.format(900)} - 900 * k AS start, CAST(round(value * 100) AS BIGINT) AS cents FROM events CROSS JOIN range(4) t(k)) GROUP BY ALL",
 )
-add("stream_sessions", lambda s, d: seconds(streams.drained(streams.sessions(event_stream(s, d)), "sessions", "complete")))
+add(
+    "stream_sessions",
+    lambda s, d: seconds(streams.drained(streams.sessions(event_stream(s, d)), "sessions", "complete")),
+    """WITH g AS (SELECT *, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events),
+s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS session FROM g)
+SELECT CAST(floor(epoch(min(ts))) AS BIGINT) AS start, CAST(floor(epoch(max(ts) + INTERVAL 30 MINUTE)) AS BIGINT) AS "end", user_id, count(*) AS n, sum(CAST(round(value * 100) AS BIGINT))::BIGINT AS cents FROM s GROUP BY user_id, session""",
+)
 
 
 def stream_cells(s: SparkSession, d: str) -> DataFrame:
