@@ -55,16 +55,18 @@ def template_lines(df: DataFrame, text: str = "text", key: str = "doc_id") -> Da
 def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs: int = MIN_DOCS) -> DataFrame:
     """Per text hash tx: the positions of its lines that go."""
     lines = written(template_lines(df, text, key), "lines")
-    seen = lines.groupBy("template", "tx").agg(F.min(F.struct(F.col("doc").isNull().alias("none"), "doc", "at")).alias("first"), F.first("leaf").alias("leaf"), F.first("n").alias("n"), F.first("stretch").alias("stretch"))
+    place = F.struct(F.col("doc").isNull().alias("none"), "doc", "at").alias("first")
+    seen = lines.groupBy("template", "tx").agg(F.min(place).alias("first"), F.first("leaf").alias("leaf"), F.first("n").alias("n"))
     first = F.min(F.struct("first", "tx")).alias("first")
-    templates = written(seen.groupBy("template").agg(F.count("*").alias("texts"), first, F.first("leaf").alias("leaf"), F.first("n").alias("n"), F.first("stretch").alias("stretch")), "templates")
+    templates = written(seen.groupBy("template").agg(F.count("*").alias("texts"), first, F.first("leaf").alias("leaf"), F.first("n").alias("n")), "templates")
     exact = templates.where(F.col("texts") >= min_docs).select("template", F.col("first.tx").alias("own_tx"), F.col("first.first.at").alias("own_at"))
 
     # Templates that don't recur as they stand, in leaves where enough of them meet.
-    rare = templates.where((F.col("texts") < min_docs) & (F.col("n") >= MIN_GENERAL)).drop("texts")
+    rare = templates.where((F.col("texts") < min_docs) & (F.col("n") >= MIN_GENERAL)).select("leaf", "template", "n")
     busy = rare.groupBy("leaf").agg(F.count("*").alias("k")).where(F.col("k") > 1).select("leaf")
     open_ = rare.join(busy, "leaf", "left_semi")
-    parts = open_.select("leaf", "template", "n", F.posexplode("stretch").alias("s", "h"))
+    stretches = lines.where(F.col("n") >= MIN_GENERAL).groupBy("template").agg(F.first("stretch").alias("stretch"))
+    parts = open_.join(stretches, "template").select("leaf", "template", "n", F.posexplode("stretch").alias("s", "h"))
     shared = parts.groupBy("leaf", "s", "h").agg(F.count("*").alias("k")).where(F.col("k") > 1).select("leaf", "s", "h", F.lit(True).alias("stays"))
     marked = parts.join(shared, ["leaf", "s", "h"], "left")
     filled = F.least(F.lit(SEGMENTS), F.col("n"))
@@ -74,7 +76,7 @@ def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", mi
         .where(F.col("kept") >= F.ceil(AGREEMENT * filled) + (SEGMENTS - filled))
         .select("template", F.xxhash64("leaf", "form").alias("general"))
     )
-    member = general.join(seen.select("template", "tx", "first"), "template")
+    member = lines.select("template", "tx", place).join(general, "template")
     recurring = member.groupBy("general", "tx").agg(F.min("first").alias("first")).groupBy("general").agg(F.count("*").alias("texts"), first).where(F.col("texts") >= min_docs)
     fuzzy = general.join(recurring, "general").select("template", F.col("first.tx").alias("own_tx"), F.col("first.first.at").alias("own_at"))
 
