@@ -29,6 +29,17 @@ def read_facts(spark: SparkSession, kind: str, path: str, schema: StructType | s
     return spark.read.format(kind).schema(schema).options(**options).load(path)
 
 
+def publish_version(tree: SummaryTree, path: str, version: int) -> None:
+    """Write a version beside the others, then point _CURRENT at it: readers see the old or the new tree, never a mix."""
+    save_tree(tree, f"{path}/v{version}")
+    tree.cells.sparkSession.createDataFrame([(f"v{version}",)], "version string").coalesce(1).write.mode("overwrite").text(f"{path}/_pointer")
+
+
+def open_current(spark: SparkSession, path: str) -> SummaryTree:
+    """The version that the pointer names."""
+    return open_tree(spark, f"{path}/{spark.read.text(f'{path}/_pointer').first()[0]}")
+
+
 def publish(tree: SummaryTree, name: str) -> None:
     """Temporary views <name>_nodes and <name>_cells for SQL."""
     tree.nodes.createOrReplaceTempView(f"{name}_nodes")

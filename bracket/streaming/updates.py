@@ -4,13 +4,14 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from bracket.model import CubeSpec
 from bracket.operators.cells import keyed
-from bracket.session import shared_path
+from bracket.session import shared_path, ship
 
 
 def read_stream(spark: SparkSession, path: str, schema, files: int = 4) -> DataFrame:
@@ -71,6 +72,27 @@ def standing_bracket(facts: DataFrame, spec: CubeSpec, box: list[tuple[int, int]
     return facts.where(inside).groupBy().agg(F.count("*").alias("items"), F.coalesce(F.sum(measure), F.lit(0)).cast("long").alias("total"))
 
 
+def standing_state(facts: DataFrame, spec: CubeSpec, boxes: list[list[tuple[int, int]]], measure: str) -> DataFrame:
+    """Running items and total of many standing boxes, kept as state by box across micro-batches and emitted whenever they change."""
+
+    def step(key, batches, state):
+        items, total = state.get if state.exists else (0, 0)
+        for batch in batches:
+            items, total = items + int(batch["items"].sum()), total + int(batch["total"].sum())
+        state.update((items, total))
+        yield pd.DataFrame({"qid": [key[0]], "items": [items], "total": [total]})
+
+    ship(facts.sparkSession)
+    inside = []
+    for qid, box in enumerate(boxes):
+        test = F.lit(True)
+        for c, (a, b) in zip(spec.codes, box, strict=True):
+            test = test & F.col(c).between(a, b)
+        inside.append(F.when(test, F.lit(qid).cast("long")))
+    rows = facts.select(F.explode(F.array_compact(F.array(*inside))).alias("qid"), F.lit(1).cast("long").alias("items"), F.col(measure).cast("long").alias("total"))
+    return rows.groupBy("qid").applyInPandasWithState(step, "qid long, items long, total long", "items long, total long", "update", "NoTimeout")
+
+
 def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """Run a stream over what is there now and give its result as a table in the shared folder; in complete mode each batch replaces the last."""
     spark, schema = stream.sparkSession, stream.schema
