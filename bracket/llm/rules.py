@@ -27,7 +27,7 @@ MAX_SYMBOL_PERCENT = 40
 MAX_DUP_LINE_PERCENT = 40
 MIN_DUP_LINES = 4
 WORD_LENGTH = (2, 16)
-SAMPLE_ROWS = 400
+SAMPLE_ROWS = 200
 
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -106,20 +106,25 @@ def default_rules() -> list[Rule]:
     ]
 
 
+def taken(df: DataFrame, rows: int) -> DataFrame:
+    """At most `rows` rows as a relation of their own. They are taken from as few partitions as hold them: a limit would
+    take that many from every partition and send them all to one task."""
+    spark = df.sparkSession
+    found = df._jdf.takeAsList(rows)
+    return DataFrame(spark._jsparkSession.createDataFrame(found, df._jdf.schema()), spark)
+
+
 def order_rules(df: DataFrame, rules: Sequence[Rule], sample_rows: int = SAMPLE_ROWS, text: str = "text") -> list[Rule]:
     """The rules by rejection per cost, measured on a sample."""
-    sample = df.select(F.col(text).alias("t")).limit(sample_rows).select("t", words_of(F.col("t")).alias("w")).cache()
-    try:
-        n = sample.count()
-        if not n:
-            return list(rules)
-        worth, c = {}, counts(F.col("t"), F.col("w"))
-        for rule in rules:
-            began = time.perf_counter()
-            rejected = sample.agg(F.sum(rule.rejects(c).cast("int"))).first()[0] or 0
-            worth[rule.name] = (rejected / n) / (time.perf_counter() - began)
-    finally:
-        sample.unpersist()
+    sample = taken(df.select(F.col(text).alias("t")), sample_rows).select("t", words_of(F.col("t")).alias("w"))
+    n = sample.count()
+    if not n:
+        return list(rules)
+    worth, c = {}, counts(F.col("t"), F.col("w"))
+    for rule in rules:
+        began = time.perf_counter()
+        rejected = sample.agg(F.sum(rule.rejects(c).cast("int"))).first()[0] or 0
+        worth[rule.name] = (rejected / n) / (time.perf_counter() - began)
     return sorted(rules, key=lambda r: -worth[r.name])
 
 
