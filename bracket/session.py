@@ -9,6 +9,9 @@ import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Rows in an Arrow batch. Whole texts travel in them, and both sides hold a batch several times over; thousands of rows gain nothing.
+BATCH_ROWS = 1000
+
 PACKAGE = os.path.dirname(os.path.abspath(__file__))
 
 
@@ -46,7 +49,9 @@ def discard(df: DataFrame) -> None:
 
 
 def ship(spark: SparkSession) -> None:
-    """Make the package importable in the Python workers, once for each context, wherever the driver was started."""
+    """Make the package importable in the Python workers, once for each context, wherever the driver was started, and keep Arrow batches small."""
+    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > BATCH_ROWS:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS)
     sc = spark.sparkContext
     if getattr(sc, "_bracket_shipped", False):
         return
