@@ -279,7 +279,7 @@ def pack_text(m: Vocabulary, table: WordTable, text: str | None) -> bytes:
     return b"".join(np.array([p], dtype="<u4").tobytes() if isinstance(p, int) else table.pack([p]) for p in m.parts(text))
 
 
-def pack_texts(m: Vocabulary, table: WordTable, texts: Iterable[str | None], chars: int = 1 << 20) -> Iterator[bytes]:
+def pack_texts(m: Vocabulary, table: WordTable, texts: Iterable[str | None], chars: int = 1 << 19) -> Iterator[bytes]:
     """Packed ids of texts in order. New words of about `chars` characters of text are learned together: few large calls instead of many small ones."""
     held: list[str] = []
     size = 0
