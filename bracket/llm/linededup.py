@@ -31,6 +31,7 @@ SEGMENTS = 8
 AGREEMENT = 0.75
 MIN_DOCS = 5
 MIN_TOKENS = 3
+ENOUGH = rf"^[\x20\x09-\x0D]*+(?:[^\x20\x09-\x0D]++[\x20\x09-\x0D]++){{{MIN_TOKENS - 1}}}[^\x20\x09-\x0D]"  # anchored and possessive: linear
 MIN_GENERAL = 6  # tokens that a line needs for stretches to generalise
 
 
@@ -42,12 +43,14 @@ def template_lines(df: DataFrame, text: str = "text", key: str = "doc_id") -> Da
     """A narrow row a line: its text's hash tx, key, position, leaf, template and hashed stretches."""
     masked = F.when(F.col("flat").rlike("[0-9]"), F.regexp_replace("flat", r"(?<![^ ])[^ 0-9]*+[0-9][^ ]*+", "<*>")).otherwise(F.col("flat"))
     lines = df.select(F.col(key).alias("doc"), text_key(F.col(text)).alias("tx"), F.posexplode(F.split(text, "\n")).alias("at", "line"))
-    flat = lines.select("doc", "tx", "at", F.btrim(F.regexp_replace("line", SPACE, " ")).alias("flat"))
+    # Tested on the raw line: a test of the tokens would be pushed below them and split every line twice.
+    long = lines.where(F.col("line").rlike(ENOUGH))
+    flat = long.select("doc", "tx", "at", F.btrim(F.regexp_replace("line", SPACE, " ")).alias("flat"))
     tokens = flat.select("doc", "tx", "at", masked.alias("m")).select("doc", "tx", "at", "m", F.split("m", " ").alias("t"))
     n = F.size("t")
     cut = lambda s: F.floor(n * s / SEGMENTS).cast("int")
-    stretch = F.array(*[F.hash(F.array_join(F.slice("t", cut(s) + 1, cut(s + 1) - cut(s)), " ")) for s in range(SEGMENTS)])
-    return tokens.where(n >= MIN_TOKENS).select(
+    stretch = F.when(n >= MIN_GENERAL, F.array(*[F.hash(F.slice("t", cut(s) + 1, cut(s + 1) - cut(s))) for s in range(SEGMENTS)]))
+    return tokens.select(
         "doc", "tx", "at", n.alias("n"), F.xxhash64(n, F.substring_index("m", " ", DEPTH)).alias("leaf"), F.xxhash64("m").alias("template"), stretch.alias("stretch")
     )
 
