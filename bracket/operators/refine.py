@@ -21,7 +21,7 @@ from bracket.model import CubeSpec
 from bracket.operators.summary import Aggregate
 from bracket.operators.tree import SUMMARY, SummaryTree
 from bracket.plans.boxes import boxes_of, normalised
-from bracket.session import written
+from bracket.session import compilable, written
 
 #: Boxes beyond this many are not broadcast; the tree is descended by joins on parents instead.
 BROADCAST_BOXES = 50_000
@@ -41,11 +41,11 @@ def contained(block: list[tuple[Column, Column]], box: list[tuple[Column, Column
     return reduce(and_, [(l >= bl) & (h <= bh) for (l, h), (bl, bh) in zip(block, box, strict=True)])
 
 
-def fraction(block: list[tuple[Column, Column]], box: list[tuple[Column, Column]]) -> Column:
-    """The share of a block's cells of space that the box covers, if they meet."""
+def share(block: list[tuple[Column, Column]], box: list[tuple[Column, Column]]) -> Column:
+    """The share of a block's space that the box covers: exactly 0 if they don't meet and 1 if the block is contained."""
     out = F.lit(1.0)
     for (l, h), (bl, bh) in zip(block, box, strict=True):
-        out = out * ((F.least(h, bh) - F.greatest(l, bl) + 1).cast("double") / (h - l + 1).cast("double"))
+        out = out * (F.greatest(F.least(h, bh) - F.greatest(l, bl) + 1, F.lit(0)).cast("double") / (h - l + 1).cast("double"))
     return out
 
 
@@ -56,6 +56,7 @@ def examined(tree: SummaryTree, boxes: DataFrame, method: str = "auto") -> DataF
     hop by hop, and broadcasts nothing; 'auto' counts the boxes.
     """
     spec = tree.spec
+    compilable(boxes.sparkSession)
     ready = normalised(boxes, spec)
     if method == "auto":
         method = "scan" if ready.limit(BROADCAST_BOXES + 1).count() <= BROADCAST_BOXES else "descend"
@@ -66,19 +67,17 @@ def examined(tree: SummaryTree, boxes: DataFrame, method: str = "auto") -> DataF
         pairs = items.join(F.broadcast(ready), looks)
     else:
         pairs = _descended(tree, items, ready)
-    root = F.col("parent_level") < 0
-    share = lambda block: F.when(disjoint(block, box), 0.0).when(contained(block, box), 1.0).otherwise(fraction(block, box))
-    return pairs.select(
-        "qid",
+    root, own_share = F.col("parent_level") < 0, F.col("own_share")
+    page = ["page_no"] if "page_no" in items.columns else []
+    kept = ["qid", "level", "key", "parent_level", "deepest_child_level", *SUMMARY, *page]
+    shares = pairs.select(*kept, share(own, box).alias("own_share"), F.when(root, 0.0).otherwise(share(parent, box)).alias("parent_share"))
+    return shares.select(
+        *kept[:1],
         F.when(root, 0).otherwise(F.col("level")).alias("round"),
-        "level",
-        "key",
-        "parent_level",
-        "deepest_child_level",
-        F.when(disjoint(own, box), "out").when(contained(own, box), "in").otherwise("cut").alias("kind"),
-        (share(own) - F.when(root, 0.0).otherwise(share(parent))).alias("w"),
-        *SUMMARY,
-        *(["page_no"] if "page_no" in items.columns else []),
+        *kept[1:5],
+        F.when(own_share == 0, "out").when(own_share == 1, "in").otherwise("cut").alias("kind"),
+        (own_share - F.col("parent_share")).alias("w"),
+        *kept[5:],
     )
 
 
@@ -104,10 +103,12 @@ def totals(pairs: DataFrame) -> DataFrame:
     kind, root = F.col("kind"), F.col("parent_level") < 0
     out = [F.sum((kind != "out").cast("long")).alias("seen")]
     for s in ("n", "c", "pos", "neg", "q"):
-        x, zero = F.col(s).cast("decimal(38,0)"), F.lit(0).cast("decimal(38,0)")
+        wide = s not in ("n", "c")  # counts fit a bigint, sums of values may not
+        x, zero = (F.col(s).cast("decimal(38,0)"), F.lit(0).cast("decimal(38,0)")) if wide else (F.col(s), F.lit(0).cast("long"))
         out.append(F.sum(F.when(kind == "in", x).otherwise(zero)).alias(f"e_{s}"))
         out.append(F.sum(F.when(kind == "cut", x).otherwise(zero) - F.when(root, zero).otherwise(x)).alias(f"p_{s}"))
-        out.append(F.sum(F.round(F.col(s).cast("double") * F.col("w") * GRAIN).cast("decimal(38,0)")).alias(f"w_{s}"))
+        grains = F.col(s).cast("double") * F.col("w") * GRAIN
+        out.append(F.sum(F.round(grains).cast("decimal(38,0)") if wide else F.floor(grains + 0.5)).alias(f"w_{s}"))
     out += [F.max(F.when(kind == "in", F.col("mx"))).alias("e_mx"), F.min(F.when(kind == "in", F.col("mn"))).alias("e_mn")]
     return pairs.groupBy("qid", "round").agg(*out)
 
@@ -124,8 +125,7 @@ def trace(tree: SummaryTree, boxes: DataFrame, agg: Aggregate, method: str = "au
     rounds = boxes.select("qid").crossJoin(boxes.sparkSession.range(tree.levels + 1).select(F.col("id").cast("int").alias("round")))
     steps = rounds.join(totals(pairs), ["qid", "round"], "left")
     so_far = Window.partitionBy("qid").orderBy("round").rowsBetween(Window.unboundedPreceding, 0)
-    zero = F.lit(0).cast("decimal(38,0)")
-    run = {f"{p}_{s}": F.coalesce(F.sum(f"{p}_{s}").over(so_far), zero) for p in "epw" for s in ("n", "c", "pos", "neg", "q")}
+    run = {f"{p}_{s}": F.coalesce(F.sum(f"{p}_{s}").over(so_far), F.lit(0)) for p in "epw" for s in ("n", "c", "pos", "neg", "q")}
     run |= {"e_mx": F.max("e_mx").over(so_far), "e_mn": F.min("e_mn").over(so_far), "seen": F.coalesce(F.sum("seen").over(so_far), F.lit(0)).cast("long")}
     state = steps.select("qid", "round", *[c.alias(n) for n, c in run.items()])
     if agg.extremes:

@@ -95,8 +95,9 @@ seen AS (
 def trace_sql(cube: Cube, agg: str, n: int, seed: int) -> str:
     """Brackets of n random boxes: state of each round from all pairs up to it."""
     spec = cube.spec
+    grains = lambda s: f"floor({s}::DOUBLE * w * {GRAIN} + 0.5)" if s in ("n", "c") else f"round({s}::DOUBLE * w * {GRAIN})"
     sums = ", ".join(
-        f"coalesce(sum(CASE WHEN kind = 'in' THEN {s} END), 0) AS e_{s}, coalesce(sum(CASE WHEN kind = 'cut' THEN {s} ELSE 0 END - CASE WHEN parent_level < 0 THEN 0 ELSE {s} END), 0) AS p_{s}, coalesce(sum(round({s}::DOUBLE * w * {GRAIN})::HUGEINT), 0) AS w_{s}"
+        f"coalesce(sum(CASE WHEN kind = 'in' THEN {s} END), 0) AS e_{s}, coalesce(sum(CASE WHEN kind = 'cut' THEN {s} ELSE 0 END - CASE WHEN parent_level < 0 THEN 0 ELSE {s} END), 0) AS p_{s}, coalesce(sum({grains(s)}::HUGEINT), 0) AS w_{s}"
         for s in ("n", "c", "pos", "neg", "q")
     )
     ctes = f"""WITH {tree_ctes(cube)},

@@ -48,6 +48,12 @@ def discard(df: DataFrame) -> None:
         path.getFileSystem(conf).delete(path, True)
 
 
+def compilable(spark: SparkSession) -> None:
+    """Let Spark split generated code that the JVM would never compile: HotSpot only interprets methods above 8,000 bytes of bytecode."""
+    if int(spark.conf.get("spark.sql.codegen.hugeMethodLimit")) > 8000:
+        spark.conf.set("spark.sql.codegen.hugeMethodLimit", 8000)
+
+
 def ship(spark: SparkSession) -> None:
     """Make the package importable in the Python workers, once for each context, wherever the driver was started, and keep Arrow batches small."""
     if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > BATCH_ROWS:
