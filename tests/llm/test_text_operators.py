@@ -15,7 +15,7 @@ import xxhash
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from bracket.llm import bpe, components, license, linededup, media, packing, quality, rules, simhash, toxicity, warc
+from bracket.llm import bpe, components, license, linededup, media, nearcopies, packing, quality, rules, simhash, toxicity, warc
 from bracket.llm.entries import VOCABULARY, oracle_sql, queries
 
 SF = "/root/testdata/sf0.001"
@@ -516,6 +516,55 @@ def test_pipeline_against_its_stages(spark):
             assert set(after) == {k for i, k in enumerate(keys) if root[i] == i}
 
 
+def brute_copies(texts: dict) -> set:
+    """Pairs of keys whose five-word shingles have a Jaccard similarity of 0.8 or more, from all pairs that share a shingle."""
+    runs = {k: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for k, t in texts.items() for w in [(t or "").lower().split()]}
+    holders: dict = {}
+    for k, s in runs.items():
+        for x in s:
+            holders.setdefault(x, []).append(k)
+    met = {(a, b) for g in holders.values() for a in g for b in g if a < b}
+    return {(a, b) for a, b in met if 5 * len(runs[a] & runs[b]) >= 4 * len(runs[a] | runs[b])}
+
+
+def test_near_copies_are_those_of_brute_force_jaccard(spark, docs):
+    rng = np.random.default_rng(5)
+    base = [f"w{i}" for i in range(120)]
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    for k in range(60):  # copies of one text with words changed: some pairs of them are near, others are linked through the text alone
+        words = list(base)
+        for i in rng.choice(120, size=k % 6, replace=False):
+            words[i] = f"x{k}"
+        texts[10_000 + k] = " ".join(words)
+    texts |= {20_000: None, 20_001: "", 20_002: " \n", 20_003: "one two", 20_004: "One  TWO"}
+    want = brute_copies(texts)
+    assert len(want) > 100
+    keys = sorted(texts)
+    root = {k: k for k in keys}
+
+    def find(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    for a, b in want:
+        a, b = sorted((find(a), find(b)))
+        root[b] = a
+    got = {r["doc_id"]: r["label"] for r in nearcopies.near_copies(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+    first: dict = {}
+    for k in keys:
+        first.setdefault(got[k], k)
+    assert {k: first[got[k]] for k in keys} == {k: find(k) for k in keys}
+    assert nearcopies.near_copies(docs.limit(0)).count() == 0
+
+
+def test_stage_drops_copies_that_differ_in_a_few_words(spark):
+    import corpus_pipeline as p
+
+    d = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").where("doc_id in (0, 7818)")  # Jaccard 0.859
+    assert [r["doc_id"] for r in p.drop_near_copies(spark, d, SF).collect()] == [0]
+
+
 def test_every_operator_is_registered():
     names = list(queries())
     assert [sum(n.startswith(f"op{k}_") for n in names) for k in range(1, 11)] == [1] * 10
