@@ -19,6 +19,9 @@ rows count as one text; an empty table gives no rows; other columns pass through
 
 from __future__ import annotations
 
+import itertools
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -55,8 +58,28 @@ def template_lines(df: DataFrame, text: str = "text", key: str = "doc_id") -> Da
     )
 
 
-def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs: int = MIN_DOCS) -> DataFrame:
-    """Per text hash tx: the positions of its lines that go."""
+def agreements(marked: DataFrame) -> DataFrame:
+    """(template, general): a row for each choice of as many stretches as must agree, all shared by other templates of the leaf.
+
+    Templates agree in enough of their stretches if they have a row in common.
+    """
+    filled = F.least(F.lit(SEGMENTS), F.col("n"))
+    need = (F.ceil(AGREEMENT * filled) + (SEGMENTS - filled)).cast("int")
+    held = F.sort_array(F.collect_list(F.struct("s", F.when(F.col("stays"), F.col("h")).alias("h"))))
+    forms = marked.groupBy("leaf", "template", "n").agg(held.alias("form"), F.count("stays").alias("kept")).where(F.col("kept") >= need)
+    least = math.ceil(AGREEMENT * SEGMENTS)
+    masks = [m for k in range(least, SEGMENTS + 1) for m in itertools.combinations(range(SEGMENTS), k)]
+    part = lambda i: F.get(F.col("form.h"), F.lit(i))
+    choices = [F.when((need == len(m)) & F.forall(F.array(*map(part, m)), lambda h: h.isNotNull()), F.xxhash64("leaf", F.lit(k), *map(part, m))) for k, m in enumerate(masks)]
+    return forms.select("template", F.explode(F.array_compact(F.array(*choices))).alias("general"))
+
+
+def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs: int = MIN_DOCS, agree: bool = False) -> DataFrame:
+    """Per text hash tx: the positions of its lines that go.
+
+    agree: templates of a leaf, frequent ones too, belong together if they agree in enough of their stretches; otherwise, as
+    in op5's SQL, rare ones if their general forms are equal.
+    """
     lines = written(template_lines(df, text, key), "lines")
     place = F.struct(F.col("doc").isNull().alias("none"), "doc", "at").alias("first")
     seen = lines.groupBy("template", "tx").agg(F.min(place).alias("first"), F.first("leaf").alias("leaf"), F.first("n").alias("n"))
@@ -65,7 +88,7 @@ def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", mi
     exact = templates.where(F.col("texts") >= min_docs).select("template", F.col("first.tx").alias("own_tx"), F.col("first.first.at").alias("own_at"))
 
     # Templates that don't recur as they stand, in leaves where enough of them meet.
-    rare = templates.where((F.col("texts") < min_docs) & (F.col("n") >= MIN_GENERAL)).select("leaf", "template", "n")
+    rare = templates.where((F.lit(agree) | (F.col("texts") < min_docs)) & (F.col("n") >= MIN_GENERAL)).select("leaf", "template", "n")
     busy = rare.groupBy("leaf").agg(F.count("*").alias("k")).where(F.col("k") > 1).select("leaf")
     open_ = rare.join(busy, "leaf", "left_semi")
     stretches = lines.where(F.col("n") >= MIN_GENERAL).groupBy("template").agg(F.first("stretch").alias("stretch"))
@@ -73,7 +96,7 @@ def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", mi
     shared = parts.groupBy("leaf", "s", "h").agg(F.count("*").alias("k")).where(F.col("k") > 1).select("leaf", "s", "h", F.lit(True).alias("stays"))
     marked = parts.join(shared, ["leaf", "s", "h"], "left")
     filled = F.least(F.lit(SEGMENTS), F.col("n"))
-    general = (
+    general = agreements(marked) if agree else (
         marked.groupBy("leaf", "template", "n")
         .agg(F.sort_array(F.collect_list(F.struct("s", F.when(F.col("stays"), F.col("h")).alias("h")))).alias("form"), F.count("stays").alias("kept"))
         .where(F.col("kept") >= F.ceil(AGREEMENT * filled) + (SEGMENTS - filled))
@@ -88,9 +111,9 @@ def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", mi
     return hit.groupBy("tx").agg(F.collect_set("at").alias("gone"))
 
 
-def dedup_lines(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs: int = MIN_DOCS) -> DataFrame:
+def dedup_lines(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs: int = MIN_DOCS, agree: bool = False) -> DataFrame:
     """df with recurring lines taken out of its text, and two more columns: n_lines and n_dropped."""
-    gone = dropped_positions(df, text, key, min_docs).withColumnRenamed("tx", "_tx").withColumnRenamed("gone", "_gone")
+    gone = dropped_positions(df, text, key, min_docs, agree).withColumnRenamed("tx", "_tx").withColumnRenamed("gone", "_gone")
     lines = F.split(text, "\n")
     kept = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col("_gone"))
     rest = F.element_at(F.transform(F.array(lines), lambda x: F.array_join(F.transform(kept, lambda i: F.get(x, i)), "\n")), 1)

@@ -309,6 +309,18 @@ def test_lines_stay_in_whole_copies_and_rare_templates(spark):
     assert linededup.dedup_lines(few).where("n_dropped > 0").count() == 0
 
 
+def test_stage_drops_lines_whose_fields_have_few_values(spark):
+    import corpus_pipeline as p
+
+    lines = [f"Posted by {name} in {place} under local news today" for name in ("ann", "bob", "cid", "dee") for place in ("rome", "oslo", "bern", "kiev")]
+    lines += [lines[0]] * 6  # one template of the family is frequent as it stands
+    rows = [(k, f"{line}\nown line {'abcdefghijklmnopqrstuvwxyz'[k] * 4} of this text", "en", "s", 1) for k, line in enumerate(lines)]
+    got = {r["doc_id"]: r["text"].split("\n") for r in p.drop_lines(spark, spark.createDataFrame(rows, DOCS), SF).collect()}
+    assert [k for k in sorted(got) if any(x.startswith("Posted") for x in got[k])] == [0]
+    apart = [(k, f"{a} {b} c d e f g {h}", "en", "s", 1) for k, (a, b, h) in enumerate([("x", "y", w) for w in "pqrs"] + [("x", "z", w) for w in "pqrs"])]
+    assert all(r["text"] for r in p.drop_lines(spark, spark.createDataFrame(apart, DOCS), SF).collect())  # four in each leaf
+
+
 def test_line_dedup_edges(odd):
     got = linededup.dedup_lines(odd)
     assert got.columns == [*odd.columns, "n_lines", "n_dropped"]
