@@ -34,6 +34,7 @@ SEGMENTS = 8
 AGREEMENT = 0.75
 MIN_DOCS = 5
 MIN_TOKENS = 3
+LONG = 50  # tokens of a line that counts as a passage
 ENOUGH = rf"^[\x20\x09-\x0D]*+(?:[^\x20\x09-\x0D]++[\x20\x09-\x0D]++){{{MIN_TOKENS - 1}}}[^\x20\x09-\x0D]"  # anchored and possessive: linear
 MIN_GENERAL = 6  # tokens that a line needs for stretches to generalise
 
@@ -74,18 +75,20 @@ def agreements(marked: DataFrame) -> DataFrame:
     return forms.select("template", F.explode(F.array_compact(F.array(*choices))).alias("general"))
 
 
-def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs: int = MIN_DOCS, agree: bool = False) -> DataFrame:
+def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs: int = MIN_DOCS, agree: bool = False, long_docs: int | None = None) -> DataFrame:
     """Per text hash tx: the positions of its lines that go.
 
     agree: templates of a leaf, frequent ones too, belong together if they agree in enough of their stretches; otherwise, as
-    in op5's SQL, rare ones if their general forms are equal.
+    in op5's SQL, rare ones if their general forms are equal. long_docs: in so many texts a line of LONG tokens or more, as it
+    stands, is recurring; min_docs if not given, as in op5's SQL.
     """
     lines = written(template_lines(df, text, key), "lines")
     place = F.struct(F.col("doc").isNull().alias("none"), "doc", "at").alias("first")
     seen = lines.groupBy("template", "tx").agg(F.min(place).alias("first"), F.first("leaf").alias("leaf"), F.first("n").alias("n"))
     first = F.min(F.struct("first", "tx")).alias("first")
     templates = written(seen.groupBy("template").agg(F.count("*").alias("texts"), first, F.first("leaf").alias("leaf"), F.first("n").alias("n")), "templates")
-    exact = templates.where(F.col("texts") >= min_docs).select("template", F.col("first.tx").alias("own_tx"), F.col("first.first.at").alias("own_at"))
+    enough = F.when(F.col("n") >= LONG, min_docs if long_docs is None else long_docs).otherwise(min_docs)
+    exact = templates.where(F.col("texts") >= enough).select("template", F.col("first.tx").alias("own_tx"), F.col("first.first.at").alias("own_at"))
 
     # Templates that don't recur as they stand, in leaves where enough of them meet.
     rare = templates.where((F.lit(agree) | (F.col("texts") < min_docs)) & (F.col("n") >= MIN_GENERAL)).select("leaf", "template", "n")
@@ -111,9 +114,9 @@ def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", mi
     return hit.groupBy("tx").agg(F.collect_set("at").alias("gone"))
 
 
-def dedup_lines(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs: int = MIN_DOCS, agree: bool = False) -> DataFrame:
+def dedup_lines(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs: int = MIN_DOCS, agree: bool = False, long_docs: int | None = None) -> DataFrame:
     """df with recurring lines taken out of its text, and two more columns: n_lines and n_dropped."""
-    gone = dropped_positions(df, text, key, min_docs, agree).withColumnRenamed("tx", "_tx").withColumnRenamed("gone", "_gone")
+    gone = dropped_positions(df, text, key, min_docs, agree, long_docs).withColumnRenamed("tx", "_tx").withColumnRenamed("gone", "_gone")
     lines = F.split(text, "\n")
     kept = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col("_gone"))
     rest = F.element_at(F.transform(F.array(lines), lambda x: F.array_join(F.transform(kept, lambda i: F.get(x, i)), "\n")), 1)

@@ -321,6 +321,17 @@ def test_stage_drops_lines_whose_fields_have_few_values(spark):
     assert all(r["text"] for r in p.drop_lines(spark, spark.createDataFrame(apart, DOCS), SF).collect())  # four in each leaf
 
 
+@pytest.mark.parametrize("k", [2, 3, 4])
+def test_stage_drops_a_passage_of_few_documents(spark, k):
+    import corpus_pipeline as p
+
+    word = lambda *x: hashlib.md5(repr(x).encode()).hexdigest()[:6].translate(str.maketrans("0123456789", "ghijklmnop"))
+    passage, short = " ".join(word(i) for i in range(55)), " ".join(word(i) for i in range(100, 140))
+    rows = [(d, f"{passage}\n{short}\n" + " ".join(word(d, i) for i in range(60)), "en", "s", 1) for d in range(k) for _ in range(3)]
+    got = [(r["doc_id"], passage in r["text"], short in r["text"]) for r in p.drop_lines(spark, spark.createDataFrame(rows, DOCS), SF).collect()]
+    assert Counter(got) == Counter((d, d == 0, True) for d in range(k) for _ in range(3))
+
+
 def test_line_dedup_edges(odd):
     got = linededup.dedup_lines(odd)
     assert got.columns == [*odd.columns, "n_lines", "n_dropped"]
