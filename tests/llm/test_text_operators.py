@@ -588,6 +588,16 @@ def test_stage_drops_copies_that_differ_in_a_few_words(spark):
     assert [r["doc_id"] for r in p.drop_near_copies(spark, d, SF).collect()] == [0]
 
 
+def test_stage_keeps_one_row_of_each_group_under_null_and_repeated_ids(spark):
+    import corpus_pipeline as p
+
+    a, b, c, d = (" ".join(f"{x}{i}" for i in range(30)) for x in "abcd")
+    rows = [(None, a), (None, a), (None, b), (1, c), (1, d), (1, d), (2, c), (None, d), (3, d.upper())]
+    got = p.drop_near_copies(spark, spark.createDataFrame([(k, t, "en", "s", 1) for k, t in rows], DOCS), SF)
+    assert got.columns == ["doc_id", "text", "lang", "source", "n_chars"]
+    assert Counter((r["doc_id"], r["text"]) for r in got.collect()) == Counter([(None, a), (None, b), (1, c), (1, d)])
+
+
 def test_every_operator_is_registered():
     names = list(queries())
     assert [sum(n.startswith(f"op{k}_") for n in names) for k in range(1, 11)] == [1] * 10
