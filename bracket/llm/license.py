@@ -6,7 +6,8 @@ aligned in the same way; equal words at a gap's ends are matched first. Coverage
 that are matched.
 
 A long text holds a template in one place: the alignment runs on windows around occurrences of the template's
-rarest words, which a copy with the wanted coverage can't all miss, so that common words elsewhere don't hide anchors.
+rarest words, which a copy with the wanted coverage can't all miss, so that common words elsewhere don't hide anchors. Where that
+does not match all of it, windows of one template length around the same words follow, so that repeated notices don't either.
 
 Edge cases: a null or empty text has no licence; ties go to the longer, then the earlier template; repeated rows stay; an empty
 table gives no rows; other columns are not read.
@@ -147,7 +148,9 @@ class Scanner:
             else:
                 windows.append([a, b])
         best: Found | None = None
-        for a, b in windows:
+        for a, b in [*windows, *self._single(template, words, seeds)]:
+            if best and best.coverage == 1:
+                break
             pairs = align(words[a:b], template)
             if not pairs:
                 continue
@@ -158,6 +161,33 @@ class Scanner:
                 best = Found(name, coverage, a + start, a + end)
         return best
 
+    def _single(self, template: list[str], words: list[str], seeds: list[int]) -> Iterator[tuple[int, int]]:
+        """Windows of about one template length, by each seed's places in the template: a second copy close by, whose words would hide the anchors, is outside.
+
+        Windows that lack too many of the template's words for the wanted coverage are left out.
+        """
+        size, need = len(template), Counter(template)
+        least = size - int(size * (1 - self.min_coverage) + 1e-9)
+        at = defaultdict(list)
+        for j, w in enumerate(template):
+            at[w].append(j)
+        starts = sorted({s - j for s in seeds for j in at[words[s]]})
+        for slack in sorted({0, size // 8, size // 4}):
+            have: Counter = Counter()
+            held = a = b = 0
+            for start in starts:
+                low, high = max(0, start - slack), min(len(words), start + size + slack)
+                while b < high:
+                    have[words[b]] += 1
+                    held += have[words[b]] <= need[words[b]]
+                    b += 1
+                while a < low:
+                    held -= have[words[a]] <= need[words[a]]
+                    have[words[a]] -= 1
+                    a += 1
+                if held >= least:
+                    yield low, high
+
     @staticmethod
     def _densest(at: list[int], reach: int) -> tuple[int, int]:
         """The stretch of at most reach words with the most matches."""

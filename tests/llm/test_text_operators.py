@@ -508,6 +508,15 @@ def test_toxicity_edges(odd, labels):
     assert {r["severity"] for r in toxicity.severities(odd, labels.limit(0)).collect()} == {0.0}
 
 
+@pytest.mark.parametrize("name", list(license.TEMPLATES))
+def test_license_scan_finds_doubled_notices(name):
+    scanner, notice = license.Scanner(license.TEMPLATES), license.TEMPLATES[name]
+    prose = "some words before the text and a few others of it in the middle of many more words that follow one another here"
+    for text in (f"{prose} {notice} {notice} {prose}", f"{prose} {notice} and a few others {notice} then {prose}", f"{notice}\n" * 3 + prose):
+        best = {f.template: f for f in scanner.scan(text)}
+        assert best[name].coverage == 1 and best[name].end - best[name].start == len(license.words_of(notice))
+
+
 # Pipeline -----------------------------------------------------------------------------------------
 
 
