@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from bracket.functions.zorder import common_level, prefix
 from bracket.model import CubeSpec
 from bracket.operators.cells import MAX_BUCKETS, keyed, merge_cells
+from bracket.operators.pages import numbered
 from bracket.operators.refine import examined, totals
 from bracket.operators.tree import SUMMARY, WIDE, SummaryTree, _lifted, _ranges, cell_summary, finished, merged, neighbour_levels
 from bracket.session import written
@@ -139,13 +140,15 @@ def repair_extremes(nodes: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataF
 
 
 def update_cost(tree: SummaryTree, delta: DataFrame, batch_size: int) -> DataFrame:
-    """What batches of a size cost: batches, cells, node visits one cell at a time, distinct nodes per batch."""
+    """What batches of a size cost: batches, cells, node visits one cell at a time, distinct nodes per batch.
+
+    Batches are cut from the whole delta along the curve, across buckets. Only one row a bucket passes through a single task.
+    """
     spec = tree.spec
     rows = keyed(delta.select(*spec.codes, "item_cnt", "val"), spec).join(tree.cells.select("z", F.coalesce("parent_level", F.lit(0)).alias("_deep")), "z", "left")
-    order = F.row_number().over(Window.partitionBy("cut").orderBy("z")) - 1
-    paths = rows.withColumn("_batch", F.floor(order / batch_size)).withColumn("level", F.explode(F.sequence(F.lit(0), F.greatest(F.coalesce("_deep", F.lit(spec.levels - 1)), F.lit(0)))))
-    nodes = paths.select("cut", "_batch", "z", "level", prefix(spec, F.col("level")).alias("prefix"))
-    return nodes.groupBy("cut", "_batch").agg(F.count_distinct("z").alias("cells"), F.count("*").alias("visits"), F.count_distinct("level", "prefix").alias("nodes")).agg(
+    paths = numbered(rows, ["cut"], ["z"], batch_size).withColumnRenamed("page_no", "_batch").withColumn("level", F.explode(F.sequence(F.lit(0), F.greatest(F.coalesce("_deep", F.lit(spec.levels - 1)), F.lit(0)))))
+    nodes = paths.select("_batch", "z", "level", prefix(spec, F.col("level")).alias("prefix"))
+    return nodes.groupBy("_batch").agg(F.count_distinct("z").alias("cells"), F.count("*").alias("visits"), F.count_distinct("level", "prefix").alias("nodes")).agg(
         F.lit(batch_size).alias("batch_size"), F.count("*").alias("batches"), F.sum("cells").alias("cells"), F.sum("visits").alias("single_visits"), F.sum("nodes").alias("batch_nodes")
     )
 

@@ -411,6 +411,17 @@ def test_path_maintenance_and_extremes(spark, acct):
     assert same(after.nodes, want.nodes)
 
 
+def test_update_batches_span_buckets(spark):
+    from bracket.registry import _EVEN, _ODD, DENSE, signed
+
+    d = "/root/testdata/sf0.001"
+    tree, delta = _EVEN.tree(spark, d), signed(_ODD.cells(spark, d), DENSE.spec, 1).cache()
+    n = delta.count()
+    got = {size: update.update_cost(tree, delta, size).first() for size in (1, 100, 10_000)}
+    assert {k: r["batches"] for k, r in got.items()} == {k: -(-n // k) for k in got} and all(r["cells"] == n for r in got.values())
+    assert got[1]["batch_nodes"] == got[1]["single_visits"] > got[100]["batch_nodes"] > got[10_000]["batch_nodes"]
+
+
 def test_update_costs(spark, acct):
     delta = random_delta(spark, [r.asDict() for r in acct.cells.collect()], 9)
     for size in (1, 10):
