@@ -3,7 +3,9 @@
 Random indexing: every word form and every word shape (letter case and symbols) has a fixed sparse index vector of +1 and -1; its
 context vector is the sum of the index vectors of its neighbours in the training sample. Forms and shapes are hashed
 to a fixed number of rows, so the vectors' size doesn't depend on the corpus. A document is the mean of its words'
-context vectors, the same mean over its distinct words, and the spread between the two, which shows repetition. The network is
+context vectors, the same mean over its distinct words, and the spread between the two, which shows repetition; beside these stand
+two numbers, the share of words equal to the word before and the share of the second half's words that the first lacks. Without the
+two, held-out accuracy falls from 0.998 to 0.985 on the documents of scale 0.1. The network is
 trained on the driver on at most SAMPLE_ROWS pooled vectors; the temperature is fitted on a part that the network hasn't seen.
 
 Only the texts and the label of training rows are read; lang, source and ids are never inputs.

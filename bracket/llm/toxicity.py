@@ -1,7 +1,8 @@
 """Toxicity grades by cumulative-link ordinal regression on sparse text features.
 
 Grades. Labels say toxic or not; the ordered grades are drawn from them: 0 for a clean row, and 1 to GRADES for a toxic
-row by how many of its words are typical of toxic rows (equal thirds in the training sample). Features are the
+row by how many of its words are typical of toxic rows (equal thirds in the training sample). That is a limit: the grades
+above 0 order toxic rows by a count of the features themselves, since no graded labels are given. Features are the
 TERMS words and word beginnings (inflected forms share them) whose document frequencies in the sample differ most between the
 labels, as log(1 + count). One weight vector is
 shared by all thresholds; the model is P(grade > k) = sigmoid(w x - t_k) with rising t_k, and severity is the expected grade, the sum
@@ -82,14 +83,15 @@ def folded(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.nda
 
 
 def fit_ordinal(x: np.ndarray, y: np.ndarray, grades: int = GRADES) -> tuple[np.ndarray, np.ndarray]:
-    """Maximum likelihood by Adam, toxic and clean rows weighing the same; thresholds are a first one and positive steps."""
+    """Maximum likelihood by Adam; thresholds are a first one and positive steps. Every row weighs the same, so that
+    probabilities follow the sample's share of toxic rows and a cut at one half flags few clean ones."""
     x, y, many = folded(x.astype(np.float32), y)
     rows, cols = x.shape
     w = np.zeros(cols)
     base, steps = np.array([2.0]), np.zeros(grades - 1)
     params = [w, base, steps]
     first, second = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params]
-    weight = many * np.where(y > 0, 0.5 / max(1, many[y > 0].sum()), 0.5 / max(1, many[y == 0].sum()))
+    weight = many / many.sum()
     for step in range(1, STEPS + 1):
         t = np.concatenate([base, base + np.cumsum(np.exp(steps))])
         at = (x @ w.astype(np.float32)).astype(np.float64)
@@ -138,18 +140,16 @@ def train(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, te
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            xs, hits = [], []
-            for text in batch.column(0).to_pylist():
-                x = np.zeros(len(known), dtype=np.float32)
-                found = count.features(text)
-                x[list(found)] = list(found.values())
-                xs.append(x.tobytes())
-                hits.append(sum(not typical.isdisjoint(count.of[w]) for w in WORD.findall((text or "").lower())))
-            yield pa.RecordBatch.from_arrays([pa.array(xs, pa.binary()), pa.array(hits, pa.int64()), batch.column(1)], names=["x", "hits", "label"])
-
-    got = sample.orderBy("doc_id").select("text", "label").mapInArrow(rows, "x binary, hits long, label int").toArrow()
+            found = [count.features(text) for text in batch.column(0).to_pylist()]
+            hits = [sum(not typical.isdisjoint(count.of[w]) for w in WORD.findall((text or "").lower())) for text in batch.column(0).to_pylist()]
+            at, values = pa.array([list(f) for f in found], pa.list_(pa.int32())), pa.array([list(f.values()) for f in found], pa.list_(pa.float32()))
+            yield pa.RecordBatch.from_arrays([at, values, pa.array(hits, pa.int64()), batch.column(1)], names=["at", "values", "hits", "label"])
+
+    got = sample.orderBy("doc_id").select("text", "label").mapInArrow(rows, "at array<int>, values array<float>, hits long, label int").toArrow().combine_chunks()
     discard(sample)
-    x = np.frombuffer(b"".join(got["x"].to_pylist()), dtype=np.float32).reshape(len(got), -1)
+    x = np.zeros((len(got), len(known)), dtype=np.float32)
+    many = np.concatenate([c.value_lengths().to_numpy(zero_copy_only=False) for c in got["at"].chunks]) if len(got) else np.zeros(0, dtype=int)
+    x[np.repeat(np.arange(len(got)), many), got["at"].combine_chunks().flatten().to_numpy()] = got["values"].combine_chunks().flatten().to_numpy()
     toxic, hits = got["label"].to_numpy() > 0, got["hits"].to_numpy()
     cuts = np.quantile(hits[toxic], [k / GRADES for k in range(1, GRADES)])
     grade = np.where(toxic, 1 + np.searchsorted(cuts, hits, side="right"), 0)
