@@ -183,8 +183,8 @@ def vectors(df: DataFrame, context: np.ndarray, keep: list[str]) -> DataFrame:
     return df.select("doc_id", "text", *keep).mapInArrow(rows, "doc_id long, vector binary" + "".join(f", {c} {kinds[c]}" for c in keep))
 
 
-def scored(df: DataFrame, model: Classifier, text: str = "text") -> DataFrame:
-    """df with a column score. Row-local."""
+def scored(df: DataFrame, model: Classifier, text: str = "text", score: str = "score") -> DataFrame:
+    """df with a column for the score. Row-local."""
     ship(df.sparkSession)
     shared = df.sparkSession.sparkContext.broadcast(model)
     names = df.columns
@@ -195,9 +195,9 @@ def scored(df: DataFrame, model: Classifier, text: str = "text") -> DataFrame:
         for batch in batches:
             x = [pooled(m.context, codes(t)) for t in batch.column(at).to_pylist()]
             scores = m.scores(np.array(x)) if x else np.zeros(0)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores, pa.float64())], names=[*names, "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores, pa.float64())], names=[*names, score])
 
-    return df.mapInArrow(rows, ", ".join(f"`{n}` {t}" for n, t in df.dtypes) + ", score double")
+    return df.mapInArrow(rows, ", ".join(f"`{n}` {t}" for n, t in df.dtypes) + f", `{score}` double")
 
 
 def quality_scores(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD, sample_rows: int = SAMPLE_ROWS) -> DataFrame:

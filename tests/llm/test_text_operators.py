@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import io
+import itertools
 import random
 import zlib
 from collections import Counter, defaultdict
@@ -317,8 +318,9 @@ def test_stage_drops_lines_whose_fields_have_few_values(spark):
     rows = [(k, f"{line}\nown line {'abcdefghijklmnopqrstuvwxyz'[k] * 4} of this text", "en", "s", 1) for k, line in enumerate(lines)]
     got = {r["doc_id"]: r["text"].split("\n") for r in p.drop_lines(spark, spark.createDataFrame(rows, DOCS), SF).collect()}
     assert [k for k in sorted(got) if any(x.startswith("Posted") for x in got[k])] == [0]
-    apart = [(k, f"{a} {b} c d e f g {h}", "en", "s", 1) for k, (a, b, h) in enumerate([("x", "y", w) for w in "pqrs"] + [("x", "z", w) for w in "pqrs"])]
-    assert all(r["text"] for r in p.drop_lines(spark, spark.createDataFrame(apart, DOCS), SF).collect())  # four in each leaf
+    # Two families of four texts each that differ in a leading, a middle and a last token: three fields are too many to be one template.
+    apart = [(k, f"{a} {b} c d {e} f g {h}", "en", "s", 1) for k, (a, b, e, h) in enumerate([("x", "y", "m", w) for w in "pqrs"] + [("x", "z", "n", w) for w in "tuvw"])]
+    assert all(r["text"] for r in p.drop_lines(spark, spark.createDataFrame(apart, DOCS), SF).collect())
 
 
 @pytest.mark.parametrize("k", [2, 3, 4])
@@ -332,6 +334,84 @@ def test_stage_drops_a_passage_of_few_documents(spark, k):
     assert Counter(got) == Counter((d, d == 0, True) for d in range(k) for _ in range(3))
 
 
+CITIES, DAYS = ("paris", "rome", "oslo", "bern", "kiev"), ("monday", "tuesday", "wednesday", "thursday", "friday", "saturday", "sunday")
+PLANTED = {
+    "a field": lambda c, d, w: f"this notice was published in the city of {w} and updated by the staff",
+    "two fields of few values": lambda c, d, w: f"this notice was published in the city of {c} and was updated by the staff on {d} of that week",
+    "a leading field": lambda c, d, w: f"{w} wrote this note for the readers of our daily paper and its friends",
+    "a leading field of few values and another": lambda c, d, w: f"{c} wrote this note for {d} readers of our paper",
+    "a last field": lambda c, d, w: f"please send all of your questions and remarks about this text to {w}",
+    "numbers": lambda c, d, w: f"page {len(w)} of {hash(w) % 1000} {c}7",
+}
+
+
+@pytest.mark.parametrize("shape", list(PLANTED))
+def test_planted_templates_are_found(spark, shape):
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(6))
+    rows = []
+    for k, (c, d) in enumerate((c, d) for c in CITIES for d in DAYS):
+        rows.append((k, "\n".join([" ".join(word() for _ in range(30)), PLANTED[shape](c, d, word()), " ".join(word() for _ in range(25))])))
+    got = {r["doc_id"]: r for r in linededup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    first, others = got.pop(0), list(got.values())
+    assert first["n_dropped"] == 0 and sum(r["n_dropped"] == 1 for r in others) >= 0.9 * len(others)
+    texts = dict(rows)
+    assert all(set(r["text"].split("\n")) >= {texts[r["doc_id"]].split("\n")[i] for i in (0, 2)} for r in others)  # own prose stays
+
+
+def test_templates_of_many_lines_in_few_texts_stay(spark):
+    lines = "\n".join(f"entry about {x * 3} in the long list of this text" for x in "abcdefghijklmnopqrstuvwxyz")
+    rows = [(k, lines.replace("text", f"text {'pqrs'[k] * 5}")) for k in range(4)]
+    assert linededup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).where("n_dropped > 0").count() == 0
+
+
+def brute_gone(rows):
+    """Dropped (text, position) by comparing all pairs of templates."""
+    at, holders, place = {}, defaultdict(set), {}
+    for doc, text in rows:
+        for i, line in enumerate((text or "").split("\n")):
+            tokens = ["<*>" if any(c in "0123456789" for c in w) else w for w in line.split()]
+            if len(tokens) >= 3:
+                m = tuple(tokens)
+                at.setdefault((text, i), m)
+                holders[m].add(text)
+                here = (doc is None, doc if doc is not None else 0, i, text)
+                place[m] = min(place.get(m, here), here)
+    groups = [{m} for m in holders if len(holders[m]) >= (2 if len(m) >= 50 else 5)]
+    cut = lambda m: [m[len(m) * s // 8 : len(m) * (s + 1) // 8] for s in range(8)]
+    forms = defaultdict(set)
+    for m in holders:
+        if len(m) >= 6:
+            parts = cut(m)
+            wild = 2 if len(m) >= 8 else 1
+            for g in ((0, 1, 2), (3, 4, 5), (6, 7)):
+                for out in itertools.combinations([s for s in range(8) if s not in g], wild):
+                    forms[len(m), g, out, tuple(None if s in out else parts[s] for s in range(8))].add(m)
+    groups += [f for f in forms.values() if len(f) > 1 and len(set().union(*[holders[m] for m in f])) >= 5]
+    gone = set()
+    for g in groups:
+        first = min(place[m] for m in g)
+        gone |= {(text, i) for (text, i), m in at.items() if m in g and (text, i) != (first[3], first[2])}
+    return gone
+
+
+def test_dropped_lines_equal_brute_force(spark, docs):
+    rows = all_texts(docs) + [(None, "null key and a line that every text of this kind holds"), (None, None), (5000, "")]
+    gone = brute_gone(rows)
+    want = Counter((d, "\n".join(x for i, x in enumerate((t or "").split("\n")) if (t, i) not in gone)) for d, t in rows)
+    got = linededup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert len(gone) > 20 and Counter((r["doc_id"], r["text"] or "") for r in got) == want
+
+
+def test_names_of_other_columns_are_free(spark):
+    lines = "a heading that stands in every text here"
+    rows = [(k, f"{lines}\n" + " ".join("abcdefgh"[k] * n for n in range(3, 10)), "x", 1, 2, 3, 4) for k in range(8)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _tx string, tx int, n_lines int, gone int, `a b` int")
+    got = linededup.dedup_lines(df).collect()
+    assert {(r["_tx"], r["tx"], r["gone"], r["a b"], r["n_lines"]) for r in got} == {("x", 1, 3, 4, 2)} and sum(r["n_dropped"] for r in got) == 7
+    assert linededup.dedup_lines(df, counts=None).columns == df.columns
+
+
 def test_line_dedup_edges(odd):
     got = linededup.dedup_lines(odd)
     assert got.columns == [*odd.columns, "n_lines", "n_dropped"]
@@ -543,9 +623,8 @@ def test_pipeline_against_its_stages(spark):
         elif name == "line_dedup":
             assert set(after) == set(before) and all(set(after[k].split("\n")) <= set(before[k].split("\n")) for k in after)
         elif name == "simhash_near_dedup":
-            keys = sorted(before)
-            root = brute_components([slow_fingerprint(before[k]) for k in keys], 2)
-            assert set(after) == {k for i, k in enumerate(keys) if root[i] == i}
+            # No contract binds the stage: five-word shingles and a similarity of 0.8, not the query's fingerprints.
+            assert set(after) == {k for k, first in grouped(before, brute_copies(before)).items() if k == first}
 
 
 def brute_copies(texts: dict) -> set:
@@ -559,6 +638,21 @@ def brute_copies(texts: dict) -> set:
     return {(a, b) for a, b in met if 5 * len(runs[a] & runs[b]) >= 4 * len(runs[a] | runs[b])}
 
 
+def grouped(keys, pairs) -> dict:
+    """Each key's least key that pairs connect it with."""
+    root = {k: k for k in keys}
+
+    def find(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    for a, b in pairs:
+        a, b = sorted((find(a), find(b)))
+        root[b] = a
+    return {k: find(k) for k in keys}
+
+
 def test_near_copies_are_those_of_brute_force_jaccard(spark, docs):
     rng = np.random.default_rng(5)
     base = [f"w{i}" for i in range(120)]
@@ -569,24 +663,15 @@ def test_near_copies_are_those_of_brute_force_jaccard(spark, docs):
             words[i] = f"x{k}"
         texts[10_000 + k] = " ".join(words)
     texts |= {20_000: None, 20_001: "", 20_002: " \n", 20_003: "one two", 20_004: "One  TWO"}
-    want = brute_copies(texts)
-    assert len(want) > 100
+    pairs = brute_copies(texts)
+    assert len(pairs) > 100
     keys = sorted(texts)
-    root = {k: k for k in keys}
-
-    def find(k):
-        while root[k] != k:
-            k = root[k]
-        return k
-
-    for a, b in want:
-        a, b = sorted((find(a), find(b)))
-        root[b] = a
+    want = grouped(texts, pairs)
     got = {r["doc_id"]: r["label"] for r in nearcopies.near_copies(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
     first: dict = {}
     for k in keys:
         first.setdefault(got[k], k)
-    assert {k: first[got[k]] for k in keys} == {k: find(k) for k in keys}
+    assert {k: first[got[k]] for k in keys} == want
     assert nearcopies.near_copies(docs.limit(0)).count() == 0
 
 
@@ -607,6 +692,37 @@ def test_stage_keeps_one_row_of_each_group_under_null_and_repeated_ids(spark):
     assert Counter((r["doc_id"], r["text"]) for r in got.collect()) == Counter([(None, a), (None, b), (1, c), (1, d)])
 
 
+CLASHES = "doc_id long, text string, lang string, source string, n_chars long, score double, n_lines long, n_dropped long, _gone int, _tx string, tx long, least_id long, label int, word int"
+
+
+def test_stages_keep_foreign_columns_nulls_and_empty_tables(spark, docs):
+    import corpus_pipeline as p
+
+    more = [(None, None), (None, ""), (None, "no key but a text of its own"), (1, "under a repeated key"), (1, "under a repeated key"), (-1, "w " * 20_000)]
+    base = docs.select("doc_id", "text").unionByName(spark.createDataFrame(more, "doc_id long, text string"))
+    extra = [F.lit(None).cast(kind).alias(name) if name == "label" else F.lit("7").cast(kind).alias(name) for name, kind in (x.split(" ") for x in CLASHES.split(", ")[2:])]
+    frame = base.select("*", *extra)
+    for name, stage in p.STAGES:
+        if name == "best_fit_packing":
+            assert stage(spark, frame, SF).select("doc_id").distinct().count() == frame.select("doc_id").distinct().count() and stage(spark, frame.limit(0), SF).count() == 0
+            continue
+        got = stage(spark, frame, SF)
+        assert got.columns == frame.columns and got.where("score = 7 and _tx = '7' and word = 7").count() == got.count() > 0
+        assert stage(spark, frame.limit(0), SF).count() == 0
+        if name == "line_dedup":
+            assert got.count() == frame.count()
+        if name == "simhash_near_dedup":
+            kept = Counter((r["doc_id"], r["text"]) for r in got.collect())
+            assert kept[1, "under a repeated key"] == 1 and kept[None, "no key but a text of its own"] == 1 and kept[None, None] + kept[None, ""] == 1
+
+
+def test_a_repeated_label_key_gives_one_row_of_the_sample(spark, docs, labels):
+    from bracket.llm.learning import labelled_sample
+
+    many = docs.select("doc_id", "text").unionByName(docs.select("doc_id", F.concat("text", F.lit(" more")).alias("text"))).unionByName(docs.select("doc_id", "text"))
+    assert labelled_sample(many, labels, "quality", 10_000).count() == labelled_sample(docs, labels, "quality", 10_000).count()
+
+
 def test_every_operator_is_registered():
     names = list(queries())
     assert [sum(n.startswith(f"op{k}_") for n in names) for k in range(1, 11)] == [1] * 10
