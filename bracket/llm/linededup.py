@@ -117,9 +117,10 @@ def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", mi
     fuzzy = held.select("general", "template").join(firsts, "general").select("template", "first")
 
     own = F.struct(F.col("first.tx").alias("tx"), F.col("first.at").alias("at"))
-    gone = exact.unionByName(fuzzy).groupBy("template").agg(F.min(own).alias("a"), F.max(own).alias("b"))
+    # Stored, and joined by a merge at every size: a template with very many lines can then be split among tasks.
+    gone = written(exact.unionByName(fuzzy).groupBy("template").agg(F.min(own).alias("a"), F.max(own).alias("b")), "templates-gone")
     here = F.struct("tx", "at")
-    hit = lines.select("tx", "at", "template").join(gone, "template").where((here != F.col("a")) | (here != F.col("b")))
+    hit = lines.select("tx", "at", "template").join(gone.hint("merge"), "template").where((here != F.col("a")) | (here != F.col("b")))
     return written(hit.groupBy("tx").agg(F.collect_set("at").alias("gone")), "gone")
 
 
@@ -130,7 +131,7 @@ def dedup_lines(df: DataFrame, text: str = "text", key: str = "doc_id", min_docs
     lines = F.split(text, "\n")
     kept = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col(gone))
     rest = F.element_at(F.transform(F.array(lines), lambda x: F.array_join(F.transform(kept, lambda i: F.get(x, i)), "\n")), 1)
-    joined = df.withColumn(tx, text_key(F.col(text))).join(found, tx, "left")
+    joined = df.withColumn(tx, text_key(F.col(text))).join(found.hint("merge"), tx, "left")
     shorter = F.when(F.col(gone).isNull(), F.col(text)).otherwise(rest)
     numbers = (F.coalesce(F.size(F.split(text, "\n")), F.lit(0)).cast("long"), F.when(F.col(gone).isNull(), 0).otherwise(F.size(gone)).cast("long"))
     taken = {c.lower() for c in counts or ()}
