@@ -109,7 +109,8 @@ def dropped_positions(df: DataFrame, text: str = "text", key: str = "doc_id", mi
     maybe = keys.groupBy("general").agg(F.count("*").alias("k"), F.sum("texts").alias("texts"), F.max(often).alias("sure")).where((F.col("k") > 1) & (F.col("texts") >= min_docs)).select("general", "sure")
     members = written(keys.select("general", "template", often.alias("often")).join(maybe, "general"), "members")
     unsure = members.where("not sure").select("general", "template")
-    texts_of = lines.select("template", "tx").join(unsure.select("template").distinct(), "template", "left_semi").distinct()
+    rare = written(unsure.select("template").distinct(), "rare")
+    texts_of = lines.select("template", "tx").join(rare.hint("merge"), "template", "left_semi").distinct()
     counted = unsure.join(texts_of, "template").select("general", "tx").distinct().groupBy("general").agg(F.count("*").alias("texts")).where(F.col("texts") >= min_docs).select("general")
     recurring = members.where("sure").select("general").distinct().unionByName(counted)
     held = written(members.select("general", "template").join(recurring, "general").join(open_.select("template", "first").distinct(), "template"), "held")
