@@ -7,9 +7,11 @@ from dataclasses import replace
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from bracket.functions.zorder import prefix_at
+from bracket.operators.answer import Answer
 from bracket.operators.cells import MAX_BUCKETS
-from bracket.operators.refine import contained, corners, disjoint, examined, guaranteed_error_column
-from bracket.operators.summary import Aggregate
+from bracket.operators.refine import blocks_met, corners, disjoint, examined, guaranteed_error_column, inside
+from bracket.operators.summary import Aggregate, aggregate
 from bracket.operators.tree import SummaryTree, _lifted
 from bracket.plans.boxes import normalised
 
@@ -36,7 +38,7 @@ def paginate(tree: SummaryTree, nodes_per_page: int, cells_per_page: int) -> Sum
     cut = spec.cut_level(MAX_BUCKETS)
     chunk = _lifted(spec, F.col("level"), F.least(F.col("level"), F.lit(cut)), F.col("prefix"))
     nodes = numbered(tree.nodes.withColumn("_chunk", chunk), ["level", "_chunk"], ["prefix"], nodes_per_page).drop("_chunk")
-    return replace(tree, nodes=nodes, cells=numbered(tree.cells, ["cut"], ["z"], cells_per_page))
+    return replace(tree, nodes=nodes, cells=numbered(tree.cells, ["cut"], ["z"], cells_per_page), kept=False)
 
 
 def page_directory(tree: SummaryTree) -> DataFrame:
@@ -77,15 +79,14 @@ def tree_pages(tree: SummaryTree, boxes: DataFrame, agg: Aggregate, thresholds:
 
 
 def qualifying_pages(tree: SummaryTree, boxes: DataFrame) -> DataFrame:
-    """(qid, page_no) of cell pages with a qualifying cell. Pages whose bounding box lies inside need no look at their cells."""
-    spec, ready = tree.spec, normalised(boxes, tree.spec)
-    box, own = corners(spec, "blo", "bhi"), corners(spec, "lo", "hi")
-    bounds = [f(c).alias(f"{s}_{i + 1}") for i, c in enumerate(spec.codes) for s, f in (("lo", F.min), ("hi", F.max))]
-    pairs = tree.cells.groupBy("page_no").agg(*bounds).join(F.broadcast(ready), ~disjoint(own, box))
-    sure = pairs.where(contained(own, box)).select("qid", "page_no")
+    """(qid, page_no) of cell pages with a qualifying cell. Blocks that lie inside a box need no look at their cells."""
+    spec, ready, level = tree.spec, normalised(boxes, tree.spec), tree.spec.cut_level(MAX_BUCKETS)
+    placed = tree.cells.withColumn("block", prefix_at(spec, level))
+    met = blocks_met(placed.select("block", *[F.col(c).alias(f"lo_{i + 1}") for i, c in enumerate(spec.codes)]), spec, ready, level, cut=False)
+    sure = met.where("whole").select("qid", "block").join(placed.select("block", "page_no").distinct(), "block").select("qid", "page_no")
     cell: list[tuple[Column, Column]] = [(F.col(c), F.col(c)) for c in spec.codes]
-    open_ = pairs.where(~contained(own, box)).select("qid", "page_no", *ready.columns[1:])
-    return sure.unionByName(open_.join(tree.cells.select("page_no", *spec.codes), "page_no").where(~disjoint(cell, box)).select("qid", "page_no").distinct())
+    open_ = placed.join(met.where(~F.col("whole")), "block").where(~disjoint(cell, corners(spec, "blo", "bhi"))).select("qid", "page_no")
+    return sure.unionByName(open_).distinct()
 
 
 def ideal_pages(tree: SummaryTree, boxes: DataFrame) -> DataFrame:
@@ -108,8 +109,7 @@ def selectivity(tree: SummaryTree, boxes: DataFrame) -> DataFrame:
     volume = F.lit(1.0)
     for i, d in enumerate(spec.dims):
         volume = volume * (F.greatest(F.col(f"bhi_{i + 1}") - F.col(f"blo_{i + 1}") + 1, F.lit(0)).cast("double") / d.size)
-    cell: list[tuple[Column, Column]] = [(F.col(c), F.col(c)) for c in spec.codes]
-    hit = tree.cells.join(F.broadcast(ready), ~disjoint(cell, corners(spec, "blo", "bhi"))).groupBy("qid").agg(F.count("*").alias("k"))
+    hit = inside(tree.cells, spec, ready).groupBy("qid").agg(F.count("*").alias("k"))
     size = tree.cells.agg(F.count("*").alias("all"))
     out = ready.select("qid", volume.alias("volume_share")).join(hit, "qid", "left").crossJoin(size)
     return out.select("qid", "volume_share", (F.coalesce("k", F.lit(0)) / F.col("all")).alias("cell_share"))
@@ -123,11 +123,6 @@ def page_report(tree: SummaryTree, boxes: DataFrame, agg: Aggregate, thresholds:
     return paid.unionByName(ideal).join(where, "qid").groupBy("bin", "method").agg(F.count("*").alias("boxes"), F.avg("pages").alias("mean_pages"))
 
 
-def choose_access(tree: SummaryTree, box: list[tuple[int, int]], share: float = 0.5) -> str:
-    """'scan' if a box is expected to meet at least this share of the inner nodes, else 'prune'; judged by the levels above the cut."""
-    from bracket.plans.boxes import boxes_of
-
-    cut = max(1, min(tree.spec.cut_level(MAX_BUCKETS), tree.levels - 1))
-    top = replace(tree, nodes=tree.nodes.where(F.col("level") <= cut))
-    met = examined(top, boxes_of(tree.nodes.sparkSession, tree.spec, [box]), "scan").where((F.col("kind") == "cut") & (F.col("level") <= cut)).count()
-    return "scan" if met >= share * max(1, top.nodes.count()) else "prune"
+def choose_access(tree: SummaryTree, box: list[tuple[int, int]]) -> str:
+    """'scan' if the pinned nodes that a box cuts hold most of the cube's cells, else 'prune': what an answer's deeper rounds do."""
+    return Answer(tree, box, aggregate("count")).access()

@@ -1,4 +1,4 @@
-"""Progressive range answers with absolute bounds, for many boxes in one job or for one box round by round.
+"""Range answers with absolute bounds, all rounds of many boxes in one job, and the rules by which one stops. answer.py goes step by step.
 
 A node is examined if its parent is cut by the box (or if it is the root). A contained child is exact and its subtree isn't
 looked at; a disjoint one drops out; a cut one stays pending with bounds from its summary. Whether a node is examined
@@ -9,7 +9,7 @@ state of a round is a running sum over what earlier rounds examined. Round r exa
 from __future__ import annotations
 
 import time
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 from dataclasses import dataclass
 from functools import reduce
 from operator import and_, or_
@@ -17,16 +17,17 @@ from operator import and_, or_
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from bracket.functions.zorder import high_corner, low_corner, prefix_at
 from bracket.model import CubeSpec
-from bracket.operators.summary import Aggregate
-from bracket.operators.tree import SUMMARY, SummaryTree
-from bracket.plans.boxes import boxes_of, normalised
+from bracket.operators.cells import MAX_BUCKETS
+from bracket.operators.summary import GRAIN, Aggregate
+from bracket.operators.tree import HALF, SUMMARY, WIDE_SUMMARY, SummaryTree, _lifted, whole
+from bracket.plans.boxes import normalised
 from bracket.session import compilable, written
 
-#: Boxes beyond this many are not broadcast; the tree is descended by joins on parents instead.
+#: Boxes beyond this many are not broadcast; trees of other regions are descended by joins on parents instead.
 BROADCAST_BOXES = 50_000
-#: Estimates are summed in integers of this fraction, so that the order of summation doesn't matter.
-GRAIN = 10_000
+HALVES = [f"{s}_{h}" for s in WIDE_SUMMARY for h in "hld"]
 
 
 def corners(spec: CubeSpec, lo: str, hi: str) -> list[tuple[Column, Column]]:
@@ -52,25 +53,37 @@ def share(block: list[tuple[Column, Column]], box: list[tuple[Column, Column]])
 def examined(tree: SummaryTree, boxes: DataFrame, method: str = "auto") -> DataFrame:
     """All (box, item) pairs that a query looks at, with the item's kind ('in', 'cut', 'out'), round and weights.
 
-    method: 'scan' tests every item against broadcast boxes in one pass; 'descend' follows cut nodes to their children by equi-joins,
-    hop by hop, and broadcasts nothing; 'auto' counts the boxes.
+    method: 'blocks' finds the nodes that a box cuts and joins them with their children by equality: its cost follows the pairs that it
+    gives, and nothing is broadcast but rows whose number the cut level bounds. 'scan' tests every item against broadcast
+    boxes, 'descend' follows cut nodes hop by hop; both cross-check it and serve trees of other regions, where
+    'auto' chooses between them by the number of boxes. For all other trees 'auto' is 'blocks', which stores a tree that isn't kept.
     """
     spec = tree.spec
     compilable(boxes.sparkSession)
     ready = normalised(boxes, spec)
     if method == "auto":
-        method = "scan" if ready.limit(BROADCAST_BOXES + 1).count() <= BROADCAST_BOXES else "descend"
-    items = tree.parented()
-    box, own, parent = corners(spec, "blo", "bhi"), corners(spec, "lo", "hi"), corners(spec, "plo", "phi")
-    if method == "scan":
-        looks = (F.col("parent_level") < 0) | ~(disjoint(parent, box) | contained(parent, box))
-        pairs = items.join(F.broadcast(ready), looks)
+        method = "blocks" if isinstance(tree, SummaryTree) else "scan" if ready.limit(BROADCAST_BOXES + 1).count() <= BROADCAST_BOXES else "descend"
+    box, parent = corners(spec, "blo", "bhi"), corners(spec, "plo", "phi")
+    if method == "blocks":
+        pairs = _joined(tree.stored(), ready)
     else:
-        pairs = _descended(tree, items, ready)
-    root, own_share = F.col("parent_level") < 0, F.col("own_share")
-    page = ["page_no"] if "page_no" in items.columns else []
-    kept = ["qid", "level", "key", "parent_level", "deepest_child_level", *SUMMARY, *page]
-    shares = pairs.select(*kept, share(own, box).alias("own_share"), F.when(root, 0.0).otherwise(share(parent, box)).alias("parent_share"))
+        items = tree.parented()
+        if method == "scan":
+            looks = (F.col("parent_level") < 0) | ~(disjoint(parent, box) | contained(parent, box))
+            pairs = items.join(F.broadcast(ready), looks)
+        else:
+            pairs = _descended(tree, items, ready)
+    return weighed(pairs, spec)
+
+
+def weighed(pairs: DataFrame, spec: CubeSpec) -> DataFrame:
+    """Pairs (qid, item, box, the parent's share or corners) with kind, round and weight."""
+    box, own, root, own_share = corners(spec, "blo", "bhi"), corners(spec, "lo", "hi"), F.col("parent_level") < 0, F.col("own_share")
+    if "parent_share" not in pairs.columns:
+        pairs = pairs.withColumn("parent_share", F.when(root, 0.0).otherwise(share(corners(spec, "plo", "phi"), box)))
+    page = ["page_no"] if "page_no" in pairs.columns else []
+    kept = ["qid", "level", "key", "parent_level", "deepest_child_level", *SUMMARY, *HALVES, *page]
+    shares = pairs.select(*kept, share(own, box).alias("own_share"), "parent_share")
     return shares.select(
         *kept[:1],
         F.when(root, 0).otherwise(F.col("level")).alias("round"),
@@ -81,6 +94,41 @@ def examined(tree: SummaryTree, boxes: DataFrame, method: str = "auto") -> DataF
     )
 
 
+def blocks_met(df: DataFrame, spec: CubeSpec, ready: DataFrame, level: int, cut: bool) -> DataFrame:
+    """(box, block) pairs of boxes and the blocks of a level that df's column `block` names: those that a box cuts, or all that it meets.
+
+    df has the corners of some part of each block in lo_i. A level has at most MAX_BUCKETS blocks, which alone are broadcast.
+    """
+    low = [low_corner(spec, i, F.lit(level), F.col(f"lo_{i + 1}")) for i in range(spec.d)]
+    found = df.groupBy("block").agg(*[F.min(c).alias(f"lo_{i + 1}") for i, c in enumerate(low)])
+    blocks = found.select("*", *[high_corner(spec, i, F.lit(level), F.col(f"lo_{i + 1}")).alias(f"hi_{i + 1}") for i in range(spec.d)])
+    box, own = corners(spec, "blo", "bhi"), corners(spec, "lo", "hi")
+    meets = ~disjoint(own, box)
+    pairs = ready.join(F.broadcast(blocks), meets & ~contained(own, box) if cut else meets)
+    return pairs.select("block", contained(own, box).alias("whole"), *ready.columns)
+
+
+def _joined(tree: SummaryTree, ready: DataFrame) -> DataFrame:
+    """Examined pairs by joins on parents. The top is what lies at or above the cut level: at most 2 * MAX_BUCKETS nodes, and as many children."""
+    spec, cut = tree.spec, min(tree.spec.cut_level(MAX_BUCKETS), tree.levels - 1)
+    box, own = corners(spec, "blo", "bhi"), corners(spec, "lo", "hi")
+    corner = [c for i in range(spec.d) for c in (f"lo_{i + 1}", f"hi_{i + 1}")]
+    cuts = ~disjoint(own, box) & ~contained(own, box)
+    nodes = tree.nodes.select("level", F.col("prefix").alias("key"), *corner)
+    parent = [F.col("level").alias("parent_level"), F.col("key").alias("parent_key"), share(own, box).alias("parent_share"), *ready.columns]
+    above = ready.join(F.broadcast(nodes.where(F.col("level") < cut)), cuts).select(*parent)
+    below = ready.join(F.broadcast(nodes.where(F.col("level") == cut)), cuts).select(*parent)
+    if cut < tree.levels - 1:
+        deep = nodes.where(F.col("level") > cut).withColumn("block", _lifted(spec, F.col("level"), F.lit(cut), F.col("key")))
+        near = blocks_met(deep, spec, ready, cut, cut=True).drop("whole")
+        below = below.unionByName(deep.join(near, "block").where(cuts).select(*parent))
+    children, on = tree.children(), ["parent_level", "parent_key"]
+    roots = ready.join(F.broadcast(children.where("parent_level < 0"))).withColumn("parent_share", F.lit(0.0))
+    upper = above.join(F.broadcast(children.where((F.col("parent_level") >= 0) & (F.col("parent_level") < cut))), on)
+    lower = below.join(children.where(F.col("parent_level") >= cut), on)
+    return roots.unionByName(upper).unionByName(lower)
+
+
 def _descended(tree: SummaryTree, items: DataFrame, ready: DataFrame) -> DataFrame:
     spec = tree.spec
     box, own = corners(spec, "blo", "bhi"), corners(spec, "lo", "hi")
@@ -95,22 +143,34 @@ def _descended(tree: SummaryTree, items: DataFrame, ready: DataFrame) -> DataFra
     return reduce(DataFrame.unionByName, found)
 
 
-def totals(pairs: DataFrame) -> DataFrame:
+def grains(x: Column) -> Column:
+    """A double rounded to an integer, halves away from zero."""
+    return F.when(F.abs(x) < float(1 << 52), F.signum(x) * F.floor(F.abs(x) + 0.5).cast("double")).otherwise(x)
+
+
+def totals(pairs: DataFrame, by: tuple[str, ...] = ("qid", "round")) -> DataFrame:
     """Per box and round, what the round changes: e_* exact totals, p_* pending totals, w_* estimates in grains, and nodes met.
 
-    A child leaves its parent's pending total in any case, and becomes exact, pending, or nothing.
+    A child leaves its parent's pending total in any case, and becomes exact, pending, or nothing. Sums of values are
+    taken in bigint halves and put together at the end.
     """
-    kind, root = F.col("kind"), F.col("parent_level") < 0
-    out = [F.sum((kind != "out").cast("long")).alias("seen")]
-    for s in ("n", "c", "pos", "neg", "q"):
-        wide = s not in ("n", "c")  # counts fit a bigint, sums of values may not
-        x, zero = (F.col(s).cast("decimal(38,0)"), F.lit(0).cast("decimal(38,0)")) if wide else (F.col(s), F.lit(0).cast("long"))
-        out.append(F.sum(F.when(kind == "in", x).otherwise(zero)).alias(f"e_{s}"))
-        out.append(F.sum(F.when(kind == "cut", x).otherwise(zero) - F.when(root, zero).otherwise(x)).alias(f"p_{s}"))
-        grains = F.col(s).cast("double") * F.col("w") * GRAIN
-        out.append(F.sum(F.round(grains).cast("decimal(38,0)") if wide else F.floor(grains + 0.5)).alias(f"w_{s}"))
+    kind, root, zero = F.col("kind"), F.col("parent_level") < 0, F.lit(0).cast("long")
+    exact = lambda x: F.sum(F.when(kind == "in", x).otherwise(zero))
+    open_ = lambda x: F.sum(F.when(kind == "cut", x).otherwise(zero) - F.when(root, zero).otherwise(x))
+    ready = pairs.select("*", *[grains(F.col(f"{s}_d") * F.col("w") * GRAIN).alias(f"{s}_g") for s in WIDE_SUMMARY])
+    out, names = [F.sum((kind != "out").cast("long")).alias("seen")], ["seen"]
+    for s in ("n", "c"):
+        out += [exact(F.col(s)).alias(f"e_{s}"), open_(F.col(s)).alias(f"p_{s}"), F.sum(F.floor(F.col(s).cast("double") * F.col("w") * GRAIN + 0.5)).alias(f"w_{s}")]
+        names += [f"{k}_{s}" for k in "epw"]
+    wholes = []
+    for s in WIDE_SUMMARY:
+        high = F.floor(F.col(f"{s}_g") / float(HALF))
+        sums = {"e": [exact(F.col(f"{s}_{h}")) for h in "hl"], "p": [open_(F.col(f"{s}_{h}")) for h in "hl"], "w": [F.sum(high), F.sum((F.col(f"{s}_g") - high.cast("double") * float(HALF)).cast("long"))]}
+        for k, (h, low) in sums.items():
+            out += [h.alias(f"{k}_{s}_h"), low.alias(f"{k}_{s}_l")]
+            wholes.append(whole(F.col(f"{k}_{s}_h"), F.col(f"{k}_{s}_l")).alias(f"{k}_{s}"))
     out += [F.max(F.when(kind == "in", F.col("mx"))).alias("e_mx"), F.min(F.when(kind == "in", F.col("mn"))).alias("e_mn")]
-    return pairs.groupBy("qid", "round").agg(*out)
+    return ready.groupBy(*by).agg(*out).select(*by, *names, *wholes, "e_mx", "e_mn")
 
 
 def pending(pairs: DataFrame, columns: list[Column]) -> DataFrame:
@@ -154,12 +214,20 @@ def _best_prefix(pairs: DataFrame, exact: DataFrame) -> DataFrame:
     return nodes.select("qid", "round", *sides).groupBy("qid", "round").agg(F.max("high").alias("high"), F.min("low").alias("low"))
 
 
+def inside(cells: DataFrame, spec: CubeSpec, ready: DataFrame) -> DataFrame:
+    """(box, cell) pairs of cells inside boxes: joined by the blocks that boxes meet, then tested where a block isn't contained."""
+    level = spec.cut_level(MAX_BUCKETS)
+    placed = cells.withColumn("block", prefix_at(spec, level))
+    met = blocks_met(placed.select("block", *[F.col(c).alias(f"lo_{i + 1}") for i, c in enumerate(spec.codes)]), spec, ready, level, cut=False)
+    own, box = [(F.col(c), F.col(c)) for c in spec.codes], corners(spec, "blo", "bhi")
+    return placed.join(met, "block").where(F.col("whole") | ~disjoint(own, box))
+
+
 def exact(tree_or_cells: SummaryTree | DataFrame, spec: CubeSpec, boxes: DataFrame, agg: Aggregate) -> DataFrame:
     """The answers by touching every qualifying cell: qid, value. The baseline that any tree must equal."""
     cells = tree_or_cells.cells if isinstance(tree_or_cells, SummaryTree) else tree_or_cells
-    own, box = [(F.col(c), F.col(c)) for c in spec.codes], corners(spec, "blo", "bhi")
     ready = normalised(boxes, spec)
-    hits = cells.join(F.broadcast(ready), ~disjoint(own, box))
+    hits = inside(cells, spec, ready)
     return ready.select("qid").join(hits.groupBy("qid").agg(agg.exact().alias("value")), "qid", "left").select("qid", F.coalesce("value", agg.empty()).alias("value"))
 
 
@@ -176,6 +244,7 @@ class Bracket:
     is_exact: bool
     nodes_seen: int
     seconds: float = 0.0
+    pages_seen: int = 0  # counted in steps by page
 
     @property
     def relative_error(self) -> float:
@@ -212,8 +281,9 @@ def at_width(w: float) -> Stop:
     return lambda b: b.is_exact or (b.lower is not None and b.upper is not None and b.upper - b.lower <= w)
 
 
-def at_budget(nodes: int) -> Stop:
-    return lambda b: b.is_exact or b.nodes_seen >= nodes
+def at_budget(nodes: float = float("inf"), pages: float = float("inf")) -> Stop:
+    """Stop at a number of nodes, or of pages where steps go by page."""
+    return lambda b: b.is_exact or b.nodes_seen >= nodes or b.pages_seen >= pages
 
 
 def when(test: Callable[[float | None, float | None], bool]) -> Stop:
@@ -232,69 +302,3 @@ def first_round(brackets: DataFrame, condition: str) -> DataFrame:
     pick = F.coalesce(F.min(F.when(F.col("_met"), F.col("round"))), F.max("round"))
     chosen = met.groupBy("qid").agg(pick.alias("round"))
     return brackets.join(chosen, ["qid", "round"])
-
-
-class Answer:
-    """One box, round by round: one small job a round, state of one row on the driver. Iterate, stop at any time, iterate again to go on.
-
-    Closing or a stop leaves `state`, from which resume() continues without repeating a round.
-    """
-
-    def __init__(self, tree: SummaryTree, box: list[tuple[int, int]], agg: Aggregate, state: dict | None = None):
-        self.tree, self.box, self.agg = tree, box, agg
-        self.state = state or {"round": -1}
-        spark = tree.cells.sparkSession
-        self.boxes = boxes_of(spark, tree.spec, [box])
-        self.pairs = examined(tree, self.boxes, "scan")
-
-    def _step(self) -> Bracket:
-        began, r = time.monotonic(), self.state["round"] + 1
-        new = self.pairs.where(F.col("round") == r)
-        row = totals(new).drop("qid", "round").first()
-        got = row.asDict() if row else {}
-        for k, v in got.items():
-            old = self.state.get(k)
-            self.state[k] = v if old is None else old if v is None else max(old, v) if k == "e_mx" else min(old, v) if k == "e_mn" else old + v
-        self.state["round"] = r
-        values = {k: self.state.get(k) for k in [f"{p}_{s}" for p in "epw" for s in ("n", "c", "pos", "neg", "q")]}
-        cols = [F.lit(v or 0).cast("decimal(38,0)").alias(k) for k, v in values.items()] + [F.lit(self.state.get(k)).cast("long").alias(k) for k in ("e_mx", "e_mn")]
-        ends = None
-        if self.agg.extremes:
-            ends = self.pairs.where((F.col("kind") == "cut") & (F.col("round") <= r) & (F.col("deepest_child_level") > r)).agg(F.max("mx"), F.min("mn")).first()
-        cols += [F.lit(ends[k] if ends else None).cast("long").alias(n) for k, n in enumerate(("p_mx", "p_mn"))]
-        lower, estimate, upper = self.agg.bracket()
-        one = self.boxes.sparkSession.range(1).select(*cols).select(lower, estimate, upper).first()
-        low, mid, high = (float(x) if x is not None else None for x in one)
-        met = values["e_c"] or values["p_c"]
-        if not self.agg.nested and met and (before := self.state.get("bracket")):
-            low = max((x for x in (low, before[0]) if x is not None), default=None)
-            high = min((x for x in (high, before[1]) if x is not None), default=None)
-        self.state["bracket"] = (low, high)
-        return Bracket(r, low, mid, high, not (values["e_c"] or 0), not (values["p_c"] or 0), int(self.state.get("seen") or 0), time.monotonic() - began)
-
-    def until(self, stop: Stop) -> Iterator[Bracket]:
-        spark = self.boxes.sparkSession
-        tag = f"bracket-answer-{id(self)}"
-        spark.addTag(tag)
-        try:
-            while self.state["round"] < self.tree.levels:
-                b = self._step()
-                yield b
-                if stop(b):
-                    return
-        finally:
-            spark.removeTag(tag)
-
-    def interrupt(self) -> None:
-        """Cancel the running round from another thread."""
-        self.boxes.sparkSession.interruptTag(f"bracket-answer-{id(self)}")
-
-
-def answer(tree: SummaryTree, box: list[tuple[int, int]], agg: Aggregate, stop: Stop | None = None) -> Iterator[Bracket]:
-    """Brackets of one box until the stop rule holds (exact by default)."""
-    return Answer(tree, box, agg).until(stop or at_exact())
-
-
-def resume(tree: SummaryTree, box: list[tuple[int, int]], agg: Aggregate, state: dict, stop: Stop | None = None) -> Iterator[Bracket]:
-    """Go on from an interrupted answer's state."""
-    return Answer(tree, box, agg, dict(state)).until(stop or at_exact())

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from bracket.model import CubeSpec
 from bracket.operators.pages import numbered
-from bracket.operators.tree import SUMMARY, cell_summary, merged
+from bracket.operators.tree import SUMMARY, WIDE_SUMMARY, cell_summary, halves, merged
 from bracket.session import written
 
 
@@ -44,7 +44,7 @@ class RegionTree:
         own = [F.col(c).alias(f"{s}_{i + 1}") for i, c in enumerate(spec.codes) for s in ("lo", "hi")]
         n = F.lit(self.levels)
         leaf = self.cells.select(n.alias("level"), F.col("z").alias("key"), (n - 1).alias("parent_level"), n.alias("deepest_child_level"), F.col("path").alias("parent_key"), *own, *cell_summary())
-        return inner.unionByName(leaf)
+        return inner.unionByName(leaf).select("*", *halves({s: F.col(s) for s in WIDE_SUMMARY}))
 
     def parented(self) -> DataFrame:
         up = [F.col(f"{s}_{i + 1}").alias(f"p{s}_{i + 1}") for i in range(self.spec.d) for s in ("lo", "hi")]

@@ -16,10 +16,14 @@ from pyspark.sql import functions as F
 
 from bracket.functions.zorder import common_level, high_corner, low_corner, prefix, prefix_at
 from bracket.model import CubeSpec
+from bracket.session import written
 
 #: What a node keeps of its cells: items, cells, sums of positive and of negative values, squares, extremes.
 SUMMARY = ("n", "c", "pos", "neg", "q", "mx", "mn")
 WIDE = "decimal(38,0)"
+WIDE_SUMMARY = ("pos", "neg", "q")
+#: Wide integers are summed as two bigints, x = high * HALF + low: sums of decimals cost many times more.
+HALF = 1 << 32
 
 
 @dataclass(frozen=True)
@@ -29,6 +33,7 @@ class SummaryTree:
     spec: CubeSpec
     cells: DataFrame
     nodes: DataFrame
+    kept: bool = False  # stored or cached: reading it again builds nothing again
 
     @property
     def levels(self) -> int:
@@ -39,9 +44,10 @@ class SummaryTree:
         spec = self.spec
         page = ["page_no"] if "page_no" in self.nodes.columns else []
         corners = [c for i in range(spec.d) for c in (f"lo_{i + 1}", f"hi_{i + 1}")]
-        inner = self.nodes.select("level", F.col("prefix").alias("key"), "parent_level", "deepest_child_level", *corners, *SUMMARY, *page)
+        inner = self.nodes.select("level", F.col("prefix").alias("key"), "parent_level", "deepest_child_level", *corners, *SUMMARY, *page, *halves({s: F.col(s) for s in WIDE_SUMMARY}))
         own = [F.col(code).alias(f"{side}_{i + 1}") for i, code in enumerate(spec.codes) for side in ("lo", "hi")]
-        leaf = self.cells.select(F.lit(spec.levels).alias("level"), F.col("z").alias("key"), "parent_level", F.lit(spec.levels).alias("deepest_child_level"), *own, *cell_summary(), *page)
+        q = F.col("val").cast("decimal(19,0)") * F.col("val").cast("decimal(19,0)")
+        leaf = self.cells.select(F.lit(spec.levels).alias("level"), F.col("z").alias("key"), "parent_level", F.lit(spec.levels).alias("deepest_child_level"), *own, *cell_summary(), *page, *halves({"pos": F.greatest("val", F.lit(0)), "neg": F.least("val", F.lit(0)), "q": q}))
         return inner.unionByName(leaf)
 
     def parented(self) -> DataFrame:
@@ -60,8 +66,27 @@ class SummaryTree:
     def parent_keys(self) -> DataFrame:
         return edges(self).select("level", "key", "parent_key")
 
-    def cached(self) -> SummaryTree:
-        return replace(self, cells=self.cells.cache(), nodes=self.nodes.cache())
+    def children(self) -> DataFrame:
+        """Items with the key of their parent, null for the root."""
+        items = self.items()
+        return items.withColumn("parent_key", F.when(F.col("parent_level") >= 0, _lifted(self.spec, F.col("level"), F.col("parent_level"), F.col("key"))))
+
+    def stored(self) -> SummaryTree:
+        """The tree with cells and nodes written once to the shared folder: every use reads them instead of building them again."""
+        return self if self.kept else replace(self, cells=written(self.cells, "leaves"), nodes=written(self.nodes, "nodes"), kept=True)
+
+
+def halves(values: dict[str, Column]) -> list[Column]:
+    """<name>_h, <name>_l and <name>_d for each value: its two halves and the value as a double."""
+    out = []
+    for name, x in values.items():
+        high, low = F.call_function("div", x, F.lit(HALF)), (x % F.lit(HALF)).cast("long")
+        out += [high.cast("long").alias(f"{name}_h"), low.alias(f"{name}_l"), x.cast("double").alias(f"{name}_d")]
+    return out
+
+
+def whole(high: Column, low: Column) -> Column:
+    return (high.cast("decimal(20,0)") * F.lit(HALF).cast("decimal(11,0)") + low.cast("decimal(20,0)")).cast(WIDE)
 
 
 def cell_summary() -> list[Column]:
@@ -83,10 +108,13 @@ def merged() -> list[Column]:
     return [*total, F.max("mx").alias("mx"), F.min("mn").alias("mn")]
 
 
-def neighbour_levels(cells: DataFrame, spec: CubeSpec) -> DataFrame:
-    """cells with lcp_prev and lcp_next (-1 without a neighbour) and parent_level."""
+def neighbour_levels(cells: DataFrame, spec: CubeSpec, across: bool = True) -> DataFrame:
+    """cells with lcp_prev and lcp_next (-1 without a neighbour) and parent_level. across: neighbours in other buckets count."""
     here = Window.partitionBy("cut").orderBy("z")
     inside = cells.withColumn("_p", F.lag("z").over(here)).withColumn("_n", F.lead("z").over(here))
+    if not across:
+        out = inside.withColumn("lcp_prev", F.coalesce(common_level(spec, F.col("z"), F.col("_p")), F.lit(-1))).withColumn("lcp_next", F.coalesce(common_level(spec, F.col("z"), F.col("_n")), F.lit(-1)))
+        return out.drop("_p", "_n").withColumn("parent_level", F.greatest("lcp_prev", "lcp_next"))
     # One row a bucket, at most as many as the cut has blocks: the only ordering across buckets.
     edges = cells.groupBy("cut").agg(F.min("z").alias("first"), F.max("z").alias("last"))
     across = Window.orderBy("cut")

@@ -6,6 +6,7 @@ without items is empty. A whole batch is pre-aggregated first, so that shared an
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, Window
@@ -16,7 +17,7 @@ from bracket.model import CubeSpec
 from bracket.operators.cells import MAX_BUCKETS, keyed, merge_cells
 from bracket.operators.pages import numbered
 from bracket.operators.refine import examined, totals
-from bracket.operators.tree import SUMMARY, WIDE, SummaryTree, _lifted, _ranges, cell_summary, finished, merged, neighbour_levels
+from bracket.operators.tree import SUMMARY, WIDE, SummaryTree, _lifted, _ranges, build_tree, cell_summary, finished, merged, neighbour_levels
 from bracket.session import written
 
 
@@ -48,23 +49,41 @@ def _lower_nodes(leaves: DataFrame, spec: CubeSpec, cut: int) -> DataFrame:
     return rows.groupBy("level", "prefix").agg((F.sum("_apart") + 1).cast("int").alias("n_children"), F.max("_up").alias("parent_level"), *_ranges(spec), *merged()).where("n_children > 1")
 
 
-def apply_batch(tree: SummaryTree, delta: DataFrame, buckets: int = MAX_BUCKETS) -> SummaryTree:
-    """The tree after a delta: only the delta's buckets are rebuilt (structure, sums and extremes alike), and the nodes above the cut.
+def merged_delta(delta: DataFrame, spec: CubeSpec, buckets: int = MAX_BUCKETS) -> DataFrame:
+    """One row a cell of the delta, with its key and bucket."""
+    return keyed(delta.groupBy(*spec.codes).agg(F.sum("item_cnt").cast("long").alias("item_cnt"), F.sum("val").cast("long").alias("val")), spec, buckets)
 
-    Cells of other buckets are read once to summarise their bucket and otherwise pass through; a bucket's lone cell or top node
-    takes its parent's level anew, since that parent lies above the cut. At most MAX_BUCKETS bucket rows are broadcast.
+
+def in_batches(delta: DataFrame, spec: CubeSpec, size: int, buckets: int = MAX_BUCKETS) -> Iterator[DataFrame]:
+    """The delta's cells along the curve, `size` at a time."""
+    numbers = written(numbered(merged_delta(delta, spec, buckets), ["cut"], ["z"], size), "batches")
+    for k in range((numbers.agg(F.max("page_no")).first()[0] or 0) + 1 if not numbers.isEmpty() else 0):
+        yield numbers.where(F.col("page_no") == k).drop("page_no")
+
+
+def apply_batch(tree: SummaryTree, delta: DataFrame, buckets: int = MAX_BUCKETS, batch_size: int | None = None) -> SummaryTree:
+    """The tree after a delta: only the delta's buckets are rebuilt and written (structure, sums and extremes alike), and the nodes above the cut.
+
+    Cells and nodes of other buckets pass through as they are read; a bucket's lone cell or top node takes its parent's level anew,
+    since that parent lies above the cut. One row a bucket, at most MAX_BUCKETS, is broadcast. batch_size: so many cells
+    of the delta at a time, along the curve. A tree that is updated for long is better kept by maintain.Store, which also keeps the bucket rows.
     """
+    if batch_size is not None:
+        for part in in_batches(delta, tree.spec, batch_size, buckets):
+            tree = apply_batch(tree, part, buckets)
+        return tree
     spec, cut = tree.spec, tree.spec.cut_level(buckets)
-    narrow = written(keyed(delta.groupBy(*spec.codes).agg(F.sum("item_cnt").cast("long").alias("item_cnt"), F.sum("val").cast("long").alias("val")), spec, buckets), "delta")
+    narrow = written(merged_delta(delta, spec, buckets), "delta")
     touched = F.broadcast(narrow.select("cut").distinct())
     base = tree.cells.select("z", "cut", *spec.codes, "item_cnt", "val", "parent_level")
-    fresh = merge_cells(base.join(touched, "cut", "left_semi"), narrow, spec, buckets)
-    cells = written(base.join(touched, "cut", "left_anti").unionByName(fresh.withColumn("parent_level", F.lit(None).cast("int"))), "cells")
-    rows = _bucket_levels(cells, spec).cache()
+    fresh = written(merge_cells(base.join(touched, "cut", "left_semi"), narrow, spec, buckets), "fresh")
+    others = base.join(touched, "cut", "left_anti")
+    cells = others.unionByName(fresh.withColumn("parent_level", F.lit(None).cast("int")))
+    rows = written(_bucket_levels(cells, spec), "buckets")
     edge = F.broadcast(rows.select("cut", F.greatest("lcp_prev", "lcp_next").alias("_edge")))
 
     # Inside touched buckets: neighbours by the window, edges by the bucket rows.
-    inside = neighbour_levels(cells.join(touched, "cut", "left_semi").drop("parent_level"), spec)
+    inside = neighbour_levels(fresh, spec)
     bounds = F.broadcast(rows.select("cut", F.col("lcp_prev").alias("_a"), F.col("lcp_next").alias("_b")))
     fixed = inside.join(bounds, "cut").select(
         *[c for c in inside.columns if c not in ("lcp_prev", "lcp_next", "parent_level")],
@@ -72,7 +91,7 @@ def apply_batch(tree: SummaryTree, delta: DataFrame, buckets: int = MAX_BUCKETS)
         F.when(F.col("lcp_next") < cut, F.col("_b")).otherwise(F.col("lcp_next")).alias("lcp_next"),
     )
     leaves = written(fixed.withColumn("parent_level", F.greatest("lcp_prev", "lcp_next")), "leaves")
-    quiet = cells.join(touched, "cut", "left_anti").join(edge, "cut").withColumn("parent_level", F.when(F.col("parent_level") < cut, F.col("_edge")).otherwise(F.col("parent_level"))).drop("_edge")
+    quiet = others.join(edge, "cut").withColumn("parent_level", F.when(F.col("parent_level") < cut, F.col("_edge")).otherwise(F.col("parent_level"))).drop("_edge")
     now = quiet.select(*base.columns).unionByName(leaves.select(*base.columns))
 
     upper = _upper_nodes(rows, spec)
@@ -82,9 +101,10 @@ def apply_batch(tree: SummaryTree, delta: DataFrame, buckets: int = MAX_BUCKETS)
     kept = kept.withColumn("parent_level", F.when(F.col("parent_level") < cut, F.col("_edge")).otherwise(F.col("parent_level"))).select(*tree.nodes.columns)
     # The deepest child of an upper node may lie in any bucket: tops of all buckets count, touched or not.
     tops = kept.where(F.col("parent_level") < cut).select("level", "prefix", "parent_level")
+    lone = now.where(F.col("parent_level") < cut)
     made = upper.unionByName(lower)
-    done = finished_with(made, now, tops, spec)
-    return replace(tree, cells=now, nodes=kept.unionByName(done.select(*tree.nodes.columns)))
+    done = written(finished_with(made, leaves.where(F.col("parent_level") >= cut).select(*base.columns).unionByName(lone), tops, spec).select(*tree.nodes.columns), "made")
+    return replace(tree, cells=now, nodes=kept.unionByName(done), kept=False)
 
 
 def finished_with(made: DataFrame, cells: DataFrame, tops: DataFrame, spec: CubeSpec) -> DataFrame:
@@ -100,15 +120,16 @@ def finished_with(made: DataFrame, cells: DataFrame, tops: DataFrame, spec: Cube
 def maintain_path(tree: SummaryTree, delta: DataFrame) -> SummaryTree:
     """Value changes of existing cells: sums along the paths from old and new value alone, extremes from the children, deepest level first.
 
-    No cell may appear or vanish; such deltas go through apply_batch. Only nodes above changed cells are read or written.
+    No cell may appear or vanish; such deltas go through apply_batch. Only changed cells and the nodes above them are written; all
+    others pass through as they are read.
     """
     spec = tree.spec
-    change = keyed(delta.groupBy(*spec.codes).agg(F.sum("item_cnt").cast("long").alias("item_cnt"), F.sum("val").cast("long").alias("val")), spec).select("z", F.col("item_cnt").alias("_dn"), F.col("val").alias("_dv"))
-    both = written(tree.cells.join(change, "z", "left"), "changed")
-    cells = both.withColumn("item_cnt", F.col("item_cnt") + F.coalesce("_dn", F.lit(0))).withColumn("val", F.col("val") + F.coalesce("_dv", F.lit(0))).select(*tree.cells.columns)
-    hit = both.where("_dv is not null")
-    old, new = F.col("val"), F.col("val") + F.col("_dv")
+    change = merged_delta(delta, spec).select("z", F.col("item_cnt").alias("_dn"), F.col("val").alias("_dv"))
+    hit = written(tree.cells.join(change, "z"), "changed")
     wide = lambda x: x.cast(WIDE)
+    old, new = F.col("val"), F.col("val") + F.col("_dv")
+    after = hit.withColumns({"item_cnt": F.col("item_cnt") + F.col("_dn"), "val": new}).select(*tree.cells.columns)
+    cells = tree.cells.join(hit.select("z"), "z", "left_anti").select(*tree.cells.columns).unionByName(after)
     steps = hit.where("parent_level >= 0").select(
         "z",
         F.explode(F.sequence(F.lit(0), F.col("parent_level"))).alias("level"),
@@ -118,68 +139,95 @@ def maintain_path(tree: SummaryTree, delta: DataFrame) -> SummaryTree:
         wide(wide(new) * wide(new) - wide(old) * wide(old)).alias("q"),
     )
     paths = steps.groupBy("level", prefix(spec, F.col("level")).alias("prefix")).agg(*[F.sum(s).alias(f"_{s}") for s in ("n", "pos", "neg", "q")])
-    nodes = tree.nodes.join(paths, ["level", "prefix"], "left").withColumn("_touched", F.col("_n").isNotNull())
-    for s in ("n", "pos", "neg", "q"):
-        nodes = nodes.withColumn(s, (F.col(s) + F.coalesce(F.col(f"_{s}"), F.lit(0))).cast(dict(tree.nodes.dtypes)[s])).drop(f"_{s}")
-    return replace(tree, cells=cells, nodes=repair_extremes(written(nodes, "nodes"), cells, spec).select(*tree.nodes.columns))
+    touched = tree.nodes.join(paths, ["level", "prefix"])
+    kinds = dict(tree.nodes.dtypes)
+    touched = written(touched.withColumns({s: (F.col(s) + F.col(f"_{s}")).cast(kinds[s]) for s in ("n", "pos", "neg", "q")}).select(*tree.nodes.columns), "touched")
+    on = ["level", "prefix"]
+    others = tree.nodes.join(touched.select(*on), on, "left_anti").select(*tree.nodes.columns)
+    return replace(tree, cells=cells, nodes=others.unionByName(repair_extremes(touched, others, cells, spec)), kept=False)
 
 
-def repair_extremes(nodes: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Extremes of touched nodes from their children, level by level upwards; untouched nodes serve their stored extremes."""
+def repair_extremes(touched: DataFrame, others: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataFrame:
+    """Touched nodes with extremes from their children, level by level upwards; untouched nodes and cells serve their stored extremes.
+
+    One pass over the tree gives the children of touched nodes that are settled already; then only touched rows are read, a level at a time.
+    """
+    on = ["level", "prefix"]
     key = _lifted(spec, F.col("level"), F.col("parent_level"), F.col("prefix"))
     leaf = cells.where("parent_level >= 0").select(F.col("parent_level").alias("level"), prefix(spec, F.col("parent_level")).alias("prefix"), F.col("val").alias("mx"), F.col("val").alias("mn"))
-    for level in range(spec.levels - 1, -1, -1):
-        here = nodes.where((F.col("level") == level) & F.col("_touched"))
-        if here.isEmpty():
-            continue
-        below = nodes.where((F.col("parent_level") == level)).select(F.col("parent_level").alias("level"), key.alias("prefix"), "mx", "mn")
-        kids = leaf.where(F.col("level") == level).unionByName(below)
-        found = kids.join(here.select("level", "prefix"), ["level", "prefix"], "left_semi").groupBy("level", "prefix").agg(F.max("mx").alias("_mx"), F.min("mn").alias("_mn"))
-        nodes = written(nodes.join(found, ["level", "prefix"], "left").withColumn("mx", F.coalesce("_mx", "mx")).withColumn("mn", F.coalesce("_mn", "mn")).drop("_mx", "_mn"), "nodes")
-    return nodes
+    up = lambda nodes: nodes.where("parent_level >= 0").select(F.col("parent_level").alias("level"), key.alias("prefix"), "mx", "mn")
+    ends = (F.max("mx").alias("mx"), F.min("mn").alias("mn"))
+    settled = written(leaf.unionByName(up(others)).join(touched.select(*on), on, "left_semi").groupBy(*on).agg(*ends), "settled")
+    rest = [c for c in touched.columns if c not in ("mx", "mn")]
+    done: DataFrame | None = None
+    for level in sorted((r["level"] for r in touched.select("level").distinct().collect()), reverse=True):
+        kids = settled.where(F.col("level") == level)
+        if done is not None:
+            kids = kids.unionByName(up(done).where(F.col("level") == level))
+        here = written(touched.where(F.col("level") == level).select(*rest).join(kids.groupBy(*on).agg(*ends), on).select(*touched.columns), "repaired")
+        done = here if done is None else done.unionByName(here)
+    return touched if done is None else done
 
 
 def update_cost(tree: SummaryTree, delta: DataFrame, batch_size: int) -> DataFrame:
-    """What batches of a size cost: batches, cells, node visits one cell at a time, distinct nodes per batch.
+    """What batches of a size cost: batches, cells, node visits one cell at a time, distinct nodes per batch, and page lookups.
 
-    Batches are cut from the whole delta along the curve, across buckets. Only one row a bucket passes through a single task.
+    lookups: distinct (page, batch) pairs of nodes if the tree is paginated, else 0: each page is located once for a batch. Batches are cut
+    from the whole delta along the curve, across buckets. Only one row a bucket passes through a single task.
     """
     spec = tree.spec
     rows = keyed(delta.select(*spec.codes, "item_cnt", "val"), spec).join(tree.cells.select("z", F.coalesce("parent_level", F.lit(0)).alias("_deep")), "z", "left")
     paths = numbered(rows, ["cut"], ["z"], batch_size).withColumnRenamed("page_no", "_batch").withColumn("level", F.explode(F.sequence(F.lit(0), F.greatest(F.coalesce("_deep", F.lit(spec.levels - 1)), F.lit(0)))))
     nodes = paths.select("_batch", "z", "level", prefix(spec, F.col("level")).alias("prefix"))
-    return nodes.groupBy("_batch").agg(F.count_distinct("z").alias("cells"), F.count("*").alias("visits"), F.count_distinct("level", "prefix").alias("nodes")).agg(
-        F.lit(batch_size).alias("batch_size"), F.count("*").alias("batches"), F.sum("cells").alias("cells"), F.sum("visits").alias("single_visits"), F.sum("nodes").alias("batch_nodes")
+    if "page_no" in tree.nodes.columns:
+        nodes = nodes.join(tree.nodes.select("level", "prefix", "page_no"), ["level", "prefix"], "left")
+    else:
+        nodes = nodes.withColumn("page_no", F.lit(None).cast("long"))
+    each = nodes.groupBy("_batch").agg(F.count_distinct("z").alias("cells"), F.count("*").alias("visits"), F.count_distinct("level", "prefix").alias("nodes"), F.count_distinct("page_no").alias("pages"))
+    return each.agg(
+        F.lit(batch_size).alias("batch_size"), F.count("*").alias("batches"), F.sum("cells").alias("cells"), F.sum("visits").alias("single_visits"), F.sum("nodes").alias("batch_nodes"), F.sum("pages").alias("lookups")
     )
 
 
+def structure_change(before: SummaryTree, after: SummaryTree) -> DataFrame:
+    """Nodes that an update made, removed and changed: one row."""
+    on = ["level", "prefix"]
+    a, b = (t.nodes.select(*on, F.struct("n_children", *SUMMARY).alias(c)) for t, c in ((before, "a"), (after, "b")))
+    both = a.join(b, on, "full_outer")
+    count = lambda test, name: F.coalesce(F.sum(test.cast("long")), F.lit(0)).alias(name)
+    return both.agg(count(F.col("a").isNull(), "created"), count(F.col("b").isNull(), "removed"), count(F.col("a").isNotNull() & F.col("b").isNotNull() & (F.col("a") != F.col("b")), "changed"))
+
+
 @dataclass(frozen=True)
 class Overlay:
-    """A hypothetical state: the base tree and a tree over the delta's cells. Nothing is written; brackets of counts and sums add up."""
+    """A hypothetical state: the base tree, a tree over the delta's values and one over its items. Nothing is written; brackets of counts and sums add up."""
 
     base: SummaryTree
     delta: SummaryTree
+    items: SummaryTree
 
     def trace(self, boxes: DataFrame) -> DataFrame:
-        """Count and sum brackets of base and delta together: qid, round, count_lower, count_upper, sum_lower, sum_upper.
+        """Brackets of base and delta together: qid, round, count_lower, count_upper, sum_lower, sum_upper.
 
-        A delta's items may be negative, so that its count is bounded from both sides too.
+        A delta's items may be negative, so that its count is bounded from both sides too; no count is below zero.
         """
-        parts = totals(examined(self.base, boxes)).unionByName(totals(examined(self.delta, boxes)))
-        spark, levels = boxes.sparkSession, self.base.levels
+        values, items = ["e_n", "e_pos", "e_neg", "p_n", "p_pos", "p_neg"], ["i_e_pos", "i_e_neg", "i_p_pos", "i_p_neg"]
+        zero = F.lit(0).cast(WIDE)
+        plain = lambda tree, real: totals(examined(tree, boxes)).select("qid", "round", *[F.col(n) if real or n not in ("e_n", "p_n") else F.lit(0).cast("long").alias(n) for n in values], *[zero.alias(n) for n in items])
+        counted = totals(examined(self.items, boxes)).select("qid", "round", *[zero.alias(n) for n in values], *[F.col(n.removeprefix("i_")).alias(n) for n in items])
+        parts = plain(self.base, True).unionByName(plain(self.delta, False)).unionByName(counted)
+        spark, levels, names = boxes.sparkSession, self.base.levels, [*values, *items]
         rounds = boxes.select("qid").crossJoin(spark.range(levels + 1).select(F.col("id").cast("int").alias("round")))
-        names = ["e_n", "e_pos", "e_neg", "p_n", "p_pos", "p_neg"]
         steps = rounds.join(parts.groupBy("qid", "round").agg(*[F.sum(n).alias(n) for n in names]), ["qid", "round"], "left")
         so_far = Window.partitionBy("qid").orderBy("round").rowsBetween(Window.unboundedPreceding, 0)
         run: dict[str, Column] = {n: F.coalesce(F.sum(n).over(so_far), F.lit(0)) for n in names}
         base = run["e_pos"] + run["e_neg"]
-        return steps.select("qid", "round", (base + run["p_neg"]).cast("long").alias("sum_lower"), (base + run["p_pos"]).cast("long").alias("sum_upper"))
+        count = run["e_n"] + run["i_e_pos"] + run["i_e_neg"]
+        ends = {"count_lower": F.greatest(count + run["i_p_neg"], F.lit(0)), "count_upper": count + run["p_n"] + run["i_p_pos"], "sum_lower": base + run["p_neg"], "sum_upper": base + run["p_pos"]}
+        return steps.select("qid", "round", *[c.cast("long").alias(n) for n, c in ends.items()])
 
 
 def overlay(tree: SummaryTree, delta_cells: DataFrame) -> Overlay:
     """A what-if view: delta_cells (codes, item_cnt, val as changes) beside the untouched tree."""
-    from bracket.operators.tree import build_tree
-
-    spec = tree.spec
-    merged_delta = delta_cells.groupBy(*spec.codes).agg(F.sum("item_cnt").cast("long").alias("item_cnt"), F.sum("val").cast("long").alias("val"))
-    return Overlay(tree, build_tree(keyed(merged_delta, spec), spec))
+    cells = merged_delta(delta_cells, tree.spec)
+    return Overlay(tree, build_tree(cells, tree.spec), build_tree(cells.withColumn("val", F.col("item_cnt")), tree.spec))

@@ -35,9 +35,7 @@ def add(name: str, query: Query, sql: str | None = None) -> None:
 
 def stored(cube: Cube, spark: SparkSession, sf_dir: str, **how: object) -> SummaryTree:
     """A cube's tree, its cells and nodes written once: every use reads them instead of building them again."""
-    cells = written(cube.cells(spark, sf_dir), "cells")
-    tree = build_tree(cells, cube.spec, **how)
-    return replace(tree, cells=written(tree.cells, "leaves"), nodes=written(tree.nodes, "nodes"))
+    return build_tree(written(cube.cells(spark, sf_dir), "cells"), cube.spec, **how).stored()
 
 
 def node_columns(tree: SummaryTree) -> DataFrame:
@@ -186,8 +184,7 @@ add(
 
 def paged(name: str, s: SparkSession, d: str) -> SummaryTree:
     cells_per_page, nodes_per_page = pages.PAGE_ROWS[name]
-    tree = pages.paginate(stored(CUBES[name], s, d), nodes_per_page, cells_per_page)
-    return replace(tree, cells=written(tree.cells, "leaves"), nodes=written(tree.nodes, "nodes"))
+    return pages.paginate(stored(CUBES[name], s, d), nodes_per_page, cells_per_page).stored()
 
 
 PAGE_BOXES = 60

@@ -48,6 +48,12 @@ def fresh(df: DataFrame, name: str) -> str:
     return name
 
 
+def file_system(spark: SparkSession, path: str):
+    """The file system of a path, and the path as it wants it."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()), at
+
+
 def discard(df: DataFrame) -> None:
     """Delete the files of a table made by written()."""
     jvm, conf = df.sparkSession._jvm, df.sparkSession._jsc.hadoopConfiguration()

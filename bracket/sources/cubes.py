@@ -6,6 +6,7 @@ stands for the function, see DIALECTS.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
@@ -27,7 +28,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 class Dialect:
     days: str
     json_k: str
-    count_upto: str
+    count_upto: str | Callable[[str, str], str]
 
     def fill(self, text: str) -> str:
         out = text
@@ -35,11 +36,25 @@ class Dialect:
             while (at := out.find("{" + name + " ")) >= 0:
                 end = out.index("}", at)
                 args = out[at + len(name) + 2 : end].split("; ")
-                out = out[:at] + getattr(self, name).format(*args) + out[end + 1 :]
+                form = getattr(self, name)
+                out = out[:at] + (form.format(*args) if isinstance(form, str) else form(*args)) + out[end + 1 :]
         return out
 
 
-SPARK = Dialect("datediff({0}, DATE '{1}')", "CAST(get_json_object({0}, '$.k') AS INT)", "transform(array({0}), v -> size(filter(array({1}), t -> t <= v)))[0]")
+def bisected(value: str, thresholds: list[str], first: int = 0) -> str:
+    """SQL of how many of the rising thresholds value reaches, by nested CASEs: a comparison for each halving."""
+    if not thresholds:
+        return str(first)
+    k = len(thresholds) // 2
+    return f"CASE WHEN {value} >= {thresholds[k]} THEN {bisected(value, thresholds[k + 1 :], first + k + 1)} ELSE {bisected(value, thresholds[:k], first)} END"
+
+
+def spark_count(value: str, thresholds: str) -> str:
+    """The value is bound once, by a lambda, and compared by bisection."""
+    return f"transform(array({value}), v -> {bisected('v', thresholds.split(', '))})[0]"
+
+
+SPARK = Dialect("datediff({0}, DATE '{1}')", "CAST(get_json_object({0}, '$.k') AS INT)", spark_count)
 DUCK = Dialect("(CAST({0} AS DATE) - DATE '{1}')", "CAST(json_extract({0}, '$.k') AS INT)", "CAST(len(list_filter([{1}], lambda t: t <= {0})) AS INT)")
 
 

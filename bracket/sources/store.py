@@ -21,7 +21,7 @@ def save_tree(tree: SummaryTree, path: str, files: int = 8) -> None:
 def open_tree(spark: SparkSession, path: str) -> SummaryTree:
     spec = CubeSpec.from_json(spark.read.text(f"{path}/spec").first()[0])
     nodes = spark.read.parquet(f"{path}/nodes")
-    return SummaryTree(spec, spark.read.parquet(f"{path}/cells"), nodes.select(F.col("level").cast("int").alias("level"), *[c for c in nodes.columns if c != "level"]))
+    return SummaryTree(spec, spark.read.parquet(f"{path}/cells"), nodes.select(F.col("level").cast("int").alias("level"), *[c for c in nodes.columns if c != "level"]), kept=True)
 
 
 def read_facts(spark: SparkSession, kind: str, path: str, schema: StructType | str, **options: str) -> DataFrame:

@@ -14,8 +14,9 @@ from bracket.functions.codes import calendar_code, float_code, float_value
 from bracket.functions.zorder import common_level, z_key
 from bracket.model import CubeSpec, Dimension
 from bracket.operators import baselines, pages, regions, update
+from bracket.operators.answer import Answer, answer, resume
 from bracket.operators.cells import build_cells, keyed
-from bracket.operators.refine import Answer, answer, at_relative_error, at_time, exact, examined, guaranteed_error, resume, trace, when
+from bracket.operators.refine import at_budget, at_relative_error, at_time, exact, examined, guaranteed_error, trace, when
 from bracket.operators.summary import Aggregate, UnsupportedAggregate, aggregate, register_summary
 from bracket.operators.tree import build_tree, edges, tree_stats
 from bracket.plans.boxes import box_from_predicate, box_mix, boxes_of, full, random_boxes
@@ -28,12 +29,12 @@ ACCT, DENSE, ORDERS = CUBES["acct3"], CUBES["dense16"], CUBES["orders3"]
 
 @pytest.fixture(scope="module")
 def toy(spark):
-    return build_tree(toy_cells(spark), TOY_SPEC).cached()
+    return build_tree(toy_cells(spark), TOY_SPEC).stored()
 
 
 @pytest.fixture(scope="module")
 def acct(spark):
-    return ACCT.tree(spark, SF).cached()
+    return ACCT.tree(spark, SF).stored()
 
 
 @pytest.fixture(scope="module")
@@ -216,7 +217,8 @@ def test_box_edges(spark, acct):
 
 
 def test_scan_and_descent_examine_the_same(acct, boxes):
-    pick = ["qid", "round", "level", "key", "kind", "n"]
+    pick = ["qid", "round", "level", "key", "kind", "w", "n"]
+    assert same(examined(acct, boxes, "scan").select(*pick), examined(acct, boxes, "blocks").select(*pick))
     assert same(examined(acct, boxes, "scan").select(*pick), examined(acct, boxes, "descend").select(*pick))
 
 
@@ -328,7 +330,7 @@ def test_calendar_codes_nest(spark):
 
 
 def test_pages(spark):
-    tree = pages.paginate(DENSE.tree(spark, SF), 55, 260).cached()
+    tree = pages.paginate(DENSE.tree(spark, SF), 55, 260).stored()
     boxes = random_boxes(spark, DENSE.spec, 40, 2)
     agg = aggregate("sum")
     brackets = trace(tree, boxes, agg).cache()

@@ -20,7 +20,7 @@ ACCT, ORDERS = CUBES["acct3"], CUBES["orders3"]
 
 @pytest.fixture(scope="module")
 def acct(spark):
-    return ACCT.tree(spark, SF).cached()
+    return ACCT.tree(spark, SF).stored()
 
 
 def test_predicates_and_pinned_tops(acct):
