@@ -7,6 +7,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from bracket.model import CubeSpec, Dimension
 from bracket.session import ship
 
 
@@ -52,6 +53,55 @@ def float_code(x: Column) -> Column:
     return F.when(x.isNotNull(), F.pandas_udf(_double_bits, "long")(F.coalesce(x.cast("double"), F.lit(0.0))))
 
 
+#: Bits of the digits of a 64-bit code, from the top, and the bits that a level of the tree takes.
+FLOAT_DIGITS, FLOAT_RUNG = (22, 21, 21), 4
+
+
+def float_digits(code: Column) -> list[Column]:
+    """A 64-bit code as three integers whose order, read from the first, is the code's."""
+    high = F.shiftright(code, 42) + (1 << 21)
+    rest = [F.shiftright(code, s).bitwiseAND(F.lit((1 << 21) - 1).cast("long")) for s in (21, 0)]
+    return [x.cast("int") for x in (high, *rest)]
+
+
+def _float_digits(x: float) -> tuple[int, ...]:
+    code = int(_double_bits(pd.Series([x]))[0])
+    return (code >> 42) + (1 << 21), (code >> 21) & ((1 << 21) - 1), code & ((1 << 21) - 1)
+
+
+def float_ranges(low: float, high: float) -> list[list[tuple[int, int]]]:
+    """The floats from low to high as disjoint boxes of digits: at most five."""
+    a, b, top = _float_digits(low), _float_digits(high), [(1 << n) - 1 for n in FLOAT_DIGITS]
+    if a > b:
+        return []
+    full = lambda k: [(0, t) for t in top[k:]]
+    at = next((k for k in range(3) if a[k] != b[k]), 3)
+    same = [(x, x) for x in a[:at]]
+    if at >= 2:
+        return [[*same, *([(a[2], b[2])] if at == 2 else [])]]
+    out = [[*same, (a[at] + 1, b[at] - 1), *full(at + 1)]] if b[at] - a[at] > 1 else []
+    for edge, lower in ((a, True), (b, False)):
+        head = [(x, x) for x in edge[: at + 1]]
+        for k in range(at + 1, 3):
+            last = k == 2
+            part = (edge[k] + (not last), top[k]) if lower else (0, edge[k] - (not last))
+            if part[0] <= part[1]:
+                out.append([*head, part, *full(k + 1)])
+            head = [*head, (edge[k], edge[k])]
+    return out
+
+
+def float_spec(name: str, attributes: tuple[str, ...]) -> CubeSpec:
+    """A cube over doubles: three digits an attribute; the tree divides all high digits before the next ones."""
+    dims, before = {}, 0
+    for j, bits in enumerate(FLOAT_DIGITS):
+        rungs = (FLOAT_RUNG,) * (bits // FLOAT_RUNG) + ((bits % FLOAT_RUNG,) if bits % FLOAT_RUNG else ())
+        for a in attributes:
+            dims[a, j] = Dimension(f"{a}_{j}", 1 << bits, bits, (0,) * before + rungs)
+        before += len(rungs)
+    return CubeSpec(name, tuple(dims[a, j] for a in attributes for j in range(3)), splitter="hierarchy")
+
+
 def float_value(code: Column) -> Column:
     """The inverse, for codes of finite values, through exact arithmetic on exponent and fraction."""
     bits = F.when(code < 0, -code).otherwise(code)

@@ -20,7 +20,8 @@ from bracket.model import CubeSpec, Dimension
 from bracket.operators.cells import MAX_BUCKETS, keyed, merge_cells
 from bracket.operators.tree import SUMMARY, WIDE_SUMMARY, SummaryTree, _ranges, cell_summary, finished, merged, neighbour_levels
 from bracket.operators.update import _lower_nodes, _upper_nodes, finished_with, in_batches, merged_delta
-from bracket.session import file_system, written
+from bracket.session import written
+from bracket.sources.store import complete_versions
 
 ABOVE = -2
 
@@ -46,11 +47,7 @@ class Store:
 
     def versions(self) -> list[int]:
         """Complete versions, rising."""
-        fs, jpath = file_system(self.spark, f"{self.path}/commits")
-        if not fs.exists(jpath):
-            return []
-        found = [s.getPath() for s in fs.listStatus(jpath)]
-        return sorted(int(p.getName().removeprefix("v=")) for p in found if fs.exists(file_system(self.spark, f"{p}/_SUCCESS")[1]))
+        return complete_versions(self.spark, self.path)
 
     def commit(self, version: int) -> dict:
         """What a version's marker says."""

@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from bracket.functions.zorder import prefix_at
+from bracket.model import CubeSpec
 from bracket.operators.answer import Answer
 from bracket.operators.cells import MAX_BUCKETS
 from bracket.operators.refine import blocks_met, corners, disjoint, examined, guaranteed_error_column, inside
@@ -50,14 +51,23 @@ def page_directory(tree: SummaryTree) -> DataFrame:
     )
 
 
-def locate_page(directory: DataFrame, keys: DataFrame) -> DataFrame:
-    """keys (level, key) with the inner page each belongs to: an as-of lookup by the pages' greatest keys, per level stretch.
+def locate_page(directory: DataFrame, keys: DataFrame, spec: CubeSpec) -> DataFrame:
+    """keys (level, key) with the inner page each belongs to: the first page whose greatest (level, key) is not less.
 
-    The directory has one row a page; it joins broadcast, after its size has been bounded by the page count of a level.
+    Keys and page ends are sorted together inside (level, block at the cut level); a key behind the last page end of its block takes the
+    first page of the blocks after it. Only one row a block, at most levels * MAX_BUCKETS, passes through a single task.
     """
-    pages = directory.where("kind = 'inner'").select("page_no", F.struct("last_level", "last_key").alias("last"))
-    end = F.struct(F.col("level"), F.col("key"))
-    return keys.join(F.broadcast(pages), end <= F.col("last"), "left").groupBy("level", "key").agg(F.min("page_no").alias("page_no"))
+    cut = spec.cut_level(MAX_BUCKETS)
+    block = _lifted(spec, F.col("level"), F.least(F.col("level"), F.lit(cut)), F.col("key")).alias("block")
+    ends = directory.where("kind = 'inner'").select(F.col("last_level").alias("level"), F.col("last_key").alias("key"), "page_no")
+    both = keys.select("level", "key", block, F.lit(None).cast("long").alias("page"), F.lit(True).alias("asked")).unionByName(ends.select("level", "key", block, F.col("page_no").alias("page"), F.lit(False).alias("asked")))
+    back = Window.partitionBy("level", "block").orderBy(F.desc("key"), "asked").rowsBetween(Window.unboundedPreceding, 0)
+    near = both.withColumn("own", F.last("page", ignorenulls=True).over(back)).where("asked")
+    # Rows of the window below: blocks, each with its first page end, if it has one.
+    blocks = both.groupBy("level", "block").agg(F.min("page").alias("first"))
+    after = Window.orderBy(F.desc("level"), F.desc("block")).rowsBetween(Window.unboundedPreceding, -1)
+    later = blocks.withColumn("next", F.last("first", ignorenulls=True).over(after)).select("level", "block", "next")
+    return near.join(F.broadcast(later), ["level", "block"]).select("level", "key", F.coalesce("own", "next").alias("page_no"))
 
 
 def tree_pages(tree: SummaryTree, boxes: DataFrame, agg: Aggregate, thresholds: list[float], brackets: DataFrame) -> DataFrame:
@@ -115,6 +125,29 @@ def selectivity(tree: SummaryTree, boxes: DataFrame) -> DataFrame:
     return out.select("qid", "volume_share", (F.coalesce("k", F.lit(0)) / F.col("all")).alias("cell_share"))
 
 
+def errors(brackets: DataFrame, truth: DataFrame) -> DataFrame:
+    """Brackets with what they allow and what they miss: width, guaranteed_error, actual_error of the estimate, and holds (the truth is inside).
+
+    truth is exact()'s. An actual error is null where there is no answer or no estimate, and infinite where the truth is 0 and the estimate isn't.
+    """
+    low, mid, high, v = (F.col(c).cast("double") for c in ("lower", "estimate", "upper", "value"))
+    slack = F.greatest(F.abs(v), F.lit(1.0)) * 1e-9
+    miss = F.abs(mid - v)
+    actual = F.when(miss == 0, 0.0).when(v == 0, float("inf")).otherwise(miss / F.abs(v))
+    joined = brackets.join(truth, "qid")
+    return joined.select(*brackets.columns, "value", (high - low).alias("width"), guaranteed_error_column().alias("guaranteed_error"), actual.alias("actual_error"), F.coalesce((low <= v + slack) & (high >= v - slack), F.lit(True)).alias("holds"))
+
+
+def error_report(brackets: DataFrame, truth: DataFrame) -> DataFrame:
+    """Per round: brackets, misses, mean guaranteed and actual error where finite, and the actual error's median and 95th percentile."""
+    e = errors(brackets, truth)
+    finite = lambda c: F.when(F.col(c) < float("inf"), F.col(c))
+    return e.groupBy("round").agg(
+        F.count("*").alias("brackets"), F.sum((~F.col("holds")).cast("long")).alias("missed"), F.avg(finite("guaranteed_error")).alias("mean_guaranteed"), F.avg(finite("actual_error")).alias("mean_actual"),
+        F.percentile_approx(finite("actual_error"), [0.5, 0.95]).alias("actual_quantiles"),
+    )
+
+
 def page_report(tree: SummaryTree, boxes: DataFrame, agg: Aggregate, thresholds: list[float], brackets: DataFrame, bins: int = 5) -> DataFrame:
     """Mean pages by bins of volume share: the tree at each quality, and both idealised baselines."""
     paid = tree_pages(tree, boxes, agg, thresholds, brackets).select("qid", F.concat(F.lit("tree_"), F.format_number("threshold", 2)).alias("method"), (F.col("inner_pages") + F.col("leaf_pages")).alias("pages"))

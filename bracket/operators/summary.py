@@ -131,6 +131,14 @@ def minimum() -> Aggregate:
     return Aggregate("min", bracket, lambda: _d(F.min("val")), extremes=True, maintainable="with_children")
 
 
+def exact_variance(c: Column, s: Column, q: Column) -> Column:
+    """(c q - s s) / (c c) with an exact numerator; in doubles where 38 digits don't hold it."""
+    wide = lambda x: x.cast("decimal(38,0)")
+    numerator = F.try_subtract(F.try_multiply(wide(c), wide(q)), F.try_multiply(wide(s), wide(s)))
+    rough = F.greatest(F.lit(0.0), _d(q) / _d(c) - (_d(s) / _d(c)) * (_d(s) / _d(c)))
+    return F.when(c > 0, F.coalesce(_d(numerator) / (_d(c) * _d(c)), rough))
+
+
 def variance(tight: bool = False, root: bool = False) -> Aggregate:
     """Population variance of cell values (root: standard deviation) from counts, sums and squares.
 
@@ -147,7 +155,7 @@ def variance(tight: bool = False, root: bool = False) -> Aggregate:
             spread = _d(F.greatest(_c("e_mx"), _c("p_mx")) - F.least(_c("e_mn"), _c("p_mn")))
             upper = F.least(upper, spread * spread / 4)
             lower = F.when(all_ > 0, F.when(_c("e_c") > 0, F.greatest(F.lit(0.0), (_d(_c("e_q")) - s * s / _d(_c("e_c"))) / _d(all_))).otherwise(F.lit(0.0)))
-        done = F.greatest(F.lit(0.0), _d(_c("e_q")) / _d(_c("e_c")) - (s / _d(_c("e_c"))) * (s / _d(_c("e_c"))))
+        done = exact_variance(_c("e_c"), _c("e_pos") + _c("e_neg"), _c("e_q"))
         final = (_c("p_c") == 0) & (_c("e_c") > 0)
         lower, upper = F.when(final, done).otherwise(lower), F.when(final, done).otherwise(upper)
         m = F.when(_c("w_c") > 0, _d(_c("w_pos") + _c("w_neg")) / _d(_c("w_c")))
@@ -156,9 +164,8 @@ def variance(tight: bool = False, root: bool = False) -> Aggregate:
         return tuple(F.sqrt(x) for x in out) if root else out  # type: ignore[return-value]
 
     def exact() -> Column:
-        c, s = _d(F.count("*")), _d(F.sum(_c("val").cast("decimal(38,0)")))
-        q = _d(F.sum((_c("val").cast("decimal(19,0)") * _c("val").cast("decimal(19,0)")).cast("decimal(38,0)")))
-        v = F.greatest(F.lit(0.0), q / c - (s / c) * (s / c))
+        q = F.sum((_c("val").cast("decimal(19,0)") * _c("val").cast("decimal(19,0)")).cast("decimal(38,0)"))
+        v = exact_variance(F.count("*"), F.sum(_c("val").cast("decimal(38,0)")), q)
         return F.sqrt(v) if root else v
 
     return Aggregate(("stddev" if root else "var") + ("_tight" if tight else ""), bracket, exact, extremes=tight, maintainable="with_children" if tight else "self")

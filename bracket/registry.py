@@ -5,19 +5,21 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bracket.functions.codes import float_code
-from bracket.model import CubeSpec, Dimension
+from bracket.functions.codes import float_code, float_digits, float_ranges, float_spec
+from bracket.model import CubeSpec
 from bracket.operators import baselines, pages, regions, update
+from bracket.operators.answer import answer
 from bracket.operators.cells import build_cells
+from bracket.operators.maintain import Store
 from bracket.operators.refine import exact, first_round, trace
 from bracket.operators.summary import aggregate, exact_holistic
 from bracket.operators.tree import SummaryTree, build_tree, edges, tree_stats
 from bracket.plans import oracle
 from bracket.plans.boxes import box_from_predicate, box_mix, boxes_of, kind_sql, random_boxes
-from bracket.session import written
+from bracket.session import shared_path, written
 from bracket.sources.cubes import CUBES, TOY_BOX, TOY_CELLS, TOY_SPEC, Cube, table, toy_cells
 from bracket.streaming import updates as streams
 
@@ -82,11 +84,16 @@ add("boxes_random", boxes_plain, oracle.boxes_sql(SKEW, 2000, SEED).replace("blo
 add("box_mix", lambda s, d: box_mix(s, SKEW.spec, 30_000, SEED), f"SELECT kind, count(*) AS ranges FROM (SELECT unnest([{', '.join(kind_sql(SKEW.spec, SEED))}]) AS kind FROM range(30000) t(qid)) GROUP BY kind")
 
 
+def digits(x: Column) -> Column:
+    """Seven digits of a double; the factor takes short decimals off the edges of rounding, which engines treat differently."""
+    return F.when(x.isNotNull(), F.format_string("%.6e", x * oracle.OFF_EDGE))
+
+
 def bracket_columns(brackets: DataFrame, name: str) -> DataFrame:
     flags = ["may_be_empty", "is_exact", "nodes_seen"]
     if name in ("count", "sum"):
         return brackets.select("qid", "round", F.col("lower").cast("long").alias("lower"), "estimate", F.col("upper").cast("long").alias("upper"), *flags)
-    ends = [F.round(F.col(c) / 1000).cast("long").alias(c) if name in ("var", "stddev") else F.col(c) for c in ("lower", "upper")]
+    ends = [digits(F.col(c)).alias(c) if name in ("var", "var_tight", "stddev", "avg_tight") else F.col(c) for c in ("lower", "upper")]
     return brackets.select("qid", "round", *ends, *flags)
 
 
@@ -101,8 +108,9 @@ add("trace_count_sparse10", traced(SPARSE, "count", n=40), oracle.trace_sql(SPAR
 add("trace_sum_orders3", traced(ORDERS, "sum", n=100), oracle.trace_sql(ORDERS, "sum", 100, SEED))
 add("trace_count_events4", traced(EVENTS, "count", n=100), oracle.trace_sql(EVENTS, "count", 100, SEED))
 add("trace_count_descend", traced(ACCT, "count", "descend"), oracle.trace_sql(ACCT, "count", BOXES, SEED))
-add("trace_avg_tight", lambda s, d: trace(stored(ACCT, s, d), random_boxes(s, ACCT.spec, BOXES, SEED), aggregate("avg_tight")))
-add("trace_var_tight", lambda s, d: trace(stored(ACCT, s, d), random_boxes(s, ACCT.spec, BOXES, SEED), aggregate("var_tight")))
+for _agg in ("avg_tight", "var_tight"):
+    add(f"trace_{_agg}", traced(ACCT, _agg), oracle.trace_sql(ACCT, _agg, BOXES, SEED))
+add("trace_sum_clusters4", traced(CUBES["clusters4"], "sum", n=40), oracle.trace_sql(CUBES["clusters4"], "sum", 40, SEED))
 add("toy_trace", lambda s, d: bracket_columns(trace(build_tree(toy_cells(s), TOY_SPEC), boxes_of(s, TOY_SPEC, [TOY_BOX]), aggregate("count")), "count"), "SELECT * FROM (VALUES (0::BIGINT, 0, 0::BIGINT, 9.375::DOUBLE, 25::BIGINT, true, false, 1::BIGINT), (0, 1, 8, 10.5, 13, false, false, 3), (0, 2, 12, 12.0, 12, false, true, 5)) t(qid, round, lower, estimate, upper, may_be_empty, is_exact, nodes_seen)")
 
 
@@ -110,7 +118,7 @@ def exactly(cube: Cube, name: str) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
         out = exact(cube.cells(s, d), cube.spec, random_boxes(s, cube.spec, BOXES, SEED), aggregate(name))
         kind = {"count": "long", "sum": "long"}.get(name, "double")
-        value = F.round(F.col("value") / 1000).cast("long") if name in ("var", "stddev") else F.col("value").cast(kind)
+        value = digits(F.col("value")) if name in ("var", "stddev") else F.col("value").cast(kind)
         return out.select("qid", value.alias("value"))
 
     return run
@@ -217,11 +225,11 @@ add("page_directory", lambda s, d: pages.page_directory(paged("dense16", s, d)),
 
 def asof_page(s: SparkSession, d: str) -> DataFrame:
     tree = paged("dense16", s, d)
-    return pages.locate_page(pages.page_directory(tree), tree.nodes.select("level", F.col("prefix").alias("key")))
+    return pages.locate_page(pages.page_directory(tree), tree.nodes.select("level", F.col("prefix").alias("key")), tree.spec)
 
 
 add("asof_page", asof_page, f"WITH {oracle.tree_ctes(DENSE)}, {oracle.paged_ctes(DENSE, 55, 260)} SELECT level, key, page_no FROM pn")
-add("access_pattern", lambda s, d: pages.access_pattern(paged("dense16", s, d), random_boxes(s, DENSE.spec, PAGE_BOXES, SEED)))
+add("access_pattern", lambda s, d: pages.access_pattern(paged("dense16", s, d), random_boxes(s, DENSE.spec, PAGE_BOXES, SEED)), oracle.access_sql(DENSE, PAGE_BOXES, SEED, 55, 260))
 _inside = " AND ".join(f"d{i} BETWEEN blo_{i} AND bhi_{i}" for i in range(1, 5))
 _volume = " * ".join(f"((bhi_{i} - blo_{i} + 1)::DOUBLE / 16)" for i in range(1, 5))
 add("selectivity", lambda s, d: pages.selectivity(DENSE.tree(s, d), random_boxes(s, DENSE.spec, BOXES, SEED)), f"WITH cells AS ({oracle.cells_sql(DENSE)}), boxes AS ({oracle.boxes_sql(DENSE, BOXES, SEED)}) SELECT qid, 1.0::DOUBLE * {_volume} AS volume_share, count(z)::DOUBLE / (SELECT count(*) FROM cells)::DOUBLE AS cell_share FROM boxes LEFT JOIN cells ON {_inside} GROUP BY ALL")
@@ -290,7 +298,40 @@ def update_cost(s: SparkSession, d: str) -> DataFrame:
     return out
 
 
-add("update_cost", update_cost)
+add("update_cost", update_cost, oracle.update_cost_sql(_EVEN, _ODD, (1, 10, 100, 1000, 10000)))
+
+
+def store_update(s: SparkSession, d: str) -> DataFrame:
+    """A stored tree of even orders after the odd ones came in batches of 10,000 cells."""
+    store = Store(s, shared_path(s, "store"), DENSE.spec, buckets=16)
+    store.create(_EVEN.cells(s, d))
+    store.update(signed(_ODD.cells(s, d), DENSE.spec, 1), batch_size=10_000)
+    return node_columns(store.tree())
+
+
+add("store_update", store_update, oracle.nodes_sql(DENSE))
+
+
+def answered(s: SparkSession, d: str) -> DataFrame:
+    """Brackets of one box, step by step."""
+    steps = [(b.round, int(b.lower), b.estimate, int(b.upper), b.is_exact, b.nodes_seen) for b in answer(stored(ORDERS, s, d), ANSWER_BOX, aggregate("sum"))]
+    return s.createDataFrame(steps, "round int, lower long, estimate double, upper long, is_exact boolean, nodes_seen long")
+
+
+ANSWER_BOX = [(100, 1300), (1, 3), (20, 333)]
+add("answer_steps", answered, f"WITH t AS ({oracle.trace_sql(ORDERS, 'sum', 0, 0, oracle.given_boxes_sql([ANSWER_BOX]))}) SELECT round, lower, estimate, upper, is_exact, nodes_seen FROM t WHERE round <= (SELECT min(round) FROM t WHERE is_exact)")
+
+
+def error_report(s: SparkSession, d: str) -> DataFrame:
+    """Guaranteed and actual errors of count brackets by round."""
+    tree, boxes, agg = stored(ACCT, s, d), random_boxes(s, ACCT.spec, BOXES, SEED), aggregate("count")
+    got = pages.error_report(trace(tree, boxes, agg), exact(tree, ACCT.spec, boxes, agg))
+    return got.select("round", "brackets", "missed", F.round("mean_guaranteed", 6).alias("mean_guaranteed"), F.round("mean_actual", 6).alias("mean_actual"))
+
+
+_miss, _wide = "abs(estimate - value)", "greatest(upper - estimate, estimate - lower)"
+add("error_report", error_report, f"""WITH e AS (SELECT t.*, x.value FROM ({oracle.trace_sql(ACCT, 'count', BOXES, SEED)}) t JOIN ({oracle.exact_sql(ACCT, 'count', BOXES, SEED)}) x USING (qid))
+SELECT round, count(*) AS brackets, 0::BIGINT AS missed, round(avg(CASE WHEN {_wide} <= 0 THEN 0.0 WHEN estimate <> 0 THEN {_wide} / abs(estimate) END), 6) AS mean_guaranteed, round(avg(CASE WHEN {_miss} = 0 THEN 0.0 WHEN value <> 0 THEN {_miss} / abs(value) END), 6) AS mean_actual FROM e GROUP BY round""")
 
 
 def whatif(s: SparkSession, d: str) -> DataFrame:
@@ -301,7 +342,7 @@ def whatif(s: SparkSession, d: str) -> DataFrame:
     old = facts.selectExpr(*code, "CAST(floor(o_totalprice / 1000) AS INT) AS d3", "CAST(-1 AS BIGINT) AS item_cnt", f"-{cents} AS val")
     new = facts.selectExpr(*code, f"CAST(least({cents} * 11 div 1000000, 499) AS INT) AS d3", "CAST(1 AS BIGINT) AS item_cnt", f"{cents} * 11 div 10 AS val")
     view = update.overlay(stored(ORDERS, s, d), old.unionByName(new))
-    return view.trace(random_boxes(s, ORDERS.spec, BOXES, SEED)).where(F.col("round") == ORDERS.spec.levels).select("qid", "sum_lower", "sum_upper")
+    return view.trace(random_boxes(s, ORDERS.spec, BOXES, SEED)).where(F.col("round") == ORDERS.spec.levels).drop("round")
 
 
 _june = "o_orderdate >= DATE '1999-06-01' AND o_orderdate < DATE '1999-07-01'"
@@ -312,7 +353,7 @@ add(
     f"""WITH f AS (SELECT (CAST(o_orderdate AS DATE) - DATE '1995-01-01') AS d1, CAST(substring(o_orderpriority, 1, 1) AS INT) - 1 AS d2,
   CASE WHEN {_june} THEN least({_price} * 11 // 1000000, 499) ELSE floor(o_totalprice / 1000) END AS d3, CASE WHEN {_june} THEN {_price} * 11 // 10 ELSE {_price} END AS val FROM orders),
 boxes AS ({oracle.boxes_sql(ORDERS, BOXES, SEED)})
-SELECT qid, coalesce(sum(val), 0)::BIGINT AS sum_lower, coalesce(sum(val), 0)::BIGINT AS sum_upper FROM boxes LEFT JOIN f ON d1 BETWEEN blo_1 AND bhi_1 AND d2 BETWEEN blo_2 AND bhi_2 AND d3 BETWEEN blo_3 AND bhi_3 GROUP BY qid""",
+SELECT qid, count(val) AS count_lower, count(val) AS count_upper, coalesce(sum(val), 0)::BIGINT AS sum_lower, coalesce(sum(val), 0)::BIGINT AS sum_upper FROM boxes LEFT JOIN f ON d1 BETWEEN blo_1 AND bhi_1 AND d2 BETWEEN blo_2 AND bhi_2 AND d3 BETWEEN blo_3 AND bhi_3 GROUP BY qid""",
 )
 
 # Variants ------------------------------------------------------------------------------------------
@@ -334,10 +375,13 @@ def mbr_trace(s: SparkSession, d: str) -> DataFrame:
 add("mbr_count", mbr_trace, oracle.exact_sql(ACCT, "count", BOXES, SEED))
 
 
+CALENDAR_RANGES = {"orders_calendar": lambda y, k: (y * 512 + 32 * k * 2, y * 512 + 511 - 32 * k), "orders_days": lambda y, k: (y * 365 + y // 4 + 15 * k, y * 365 + y // 4 + 364 + 15 * k)}
+
+
 def hierarchy_visits(s: SparkSession, d: str) -> DataFrame:
     """Nodes visited for calendar years and for years shifted by half a month, by calendar rungs and by halving days."""
     out = None
-    for name, ranges in (("orders_calendar", lambda y, k: (y * 512 + 32 * k * 2, y * 512 + 511 - 32 * k)), ("orders_days", lambda y, k: (y * 365 + y // 4 + 15 * k, y * 365 + y // 4 + 364 + 15 * k))):
+    for name, ranges in CALENDAR_RANGES.items():
         cube = CUBES[name]
         boxes = boxes_of(s, cube.spec, [[ranges(y, k), (0, 4)] for k in (0, 1) for y in range(1, 6)])
         seen = trace(stored(cube, s, d), boxes, aggregate("count")).where(F.col("round") == cube.spec.levels)
@@ -346,27 +390,44 @@ def hierarchy_visits(s: SparkSession, d: str) -> DataFrame:
     return out
 
 
-add("hierarchy_visits", hierarchy_visits)
+def _visits(name: str) -> str:
+    boxes = [[CALENDAR_RANGES[name](y, k), (0, 4)] for k in (0, 1) for y in range(1, 6)]
+    return f"SELECT '{name}' AS cube, qid < 5 AS aligned, avg(nodes) AS mean_nodes FROM ({oracle.visits_sql(CUBES[name], boxes)}) GROUP BY ALL"
+
+
+add("hierarchy_visits", hierarchy_visits, " UNION ALL ".join(_visits(name) for name in CALENDAR_RANGES))
+
+
+FLOAT_BOX = {"price": (50_000.5, 222_222.25), "balance": (-500.5, 4321.75)}
 
 
 def float_cube(s: SparkSession, d: str) -> SummaryTree:
-    """Two double attributes as 64-bit order-preserving codes of 31 leading bits each: a key of text digits."""
-    spec = CubeSpec("float2", (Dimension("balance", 1 << 31, 32), Dimension("size", 1 << 31, 32)))
-    high = lambda c: (F.shiftright(float_code(F.col(c)), 33) + (1 << 30)).cast("int")
-    facts = table(s, d, "customer").select(high("c_acctbal").alias("d1"), high("c_acctbal").alias("d2"))
-    return build_tree(build_cells(facts, spec), spec)
+    """Two double attributes as 64-bit order-preserving codes, each in digits of 22, 21 and 21 bits, high digits divided first: keys of 128 bits."""
+    spec = float_spec("float2", ("price", "balance"))
+    facts = table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey"))
+    digits_ = [x.alias(f"d{3 * k + j + 1}") for k, c in enumerate(("o_totalprice", "c_acctbal")) for j, x in enumerate(float_digits(F.col(f"_{c}")))]
+    coded = facts.select(*[float_code(F.col(c)).alias(f"_{c}") for c in ("o_totalprice", "c_acctbal")])
+    return build_tree(written(build_cells(coded.select(*digits_), spec), "cells"), spec).stored()
 
 
 def float_stats(s: SparkSession, d: str) -> DataFrame:
+    """Cells, items, and the items of a box of floats: disjoint boxes of digits, whose counts add up."""
     tree = float_cube(s, d)
-    return tree.nodes.agg(F.count("*").alias("nodes"), F.max("n").alias("root_items")).crossJoin(tree.cells.agg(F.count("*").alias("cells")))
+    boxes = [[*p, *b] for p in float_ranges(*FLOAT_BOX["price"]) for b in float_ranges(*FLOAT_BOX["balance"])]
+    inside = exact(tree, tree.spec, boxes_of(s, tree.spec, boxes), aggregate("count")).agg(F.sum("value").cast("long").alias("inside"))
+    root = tree.nodes.where("level = 0").select(F.col("n").alias("root_items"))
+    return tree.cells.agg(F.count("*").alias("cells"), F.sum("item_cnt").alias("items")).crossJoin(inside).crossJoin(root)
 
 
-add("float_nodes", float_stats)
+add(
+    "float_nodes",
+    float_stats,
+    f"WITH f AS (SELECT o_totalprice AS p, c_acctbal AS b FROM orders JOIN customer ON o_custkey = c_custkey) SELECT count(DISTINCT (p, b)) AS cells, count(*) AS items, count(*) FILTER (p BETWEEN {FLOAT_BOX['price'][0]} AND {FLOAT_BOX['price'][1]} AND b BETWEEN {FLOAT_BOX['balance'][0]} AND {FLOAT_BOX['balance'][1]}) AS inside, count(*) AS root_items FROM f",
+)
 add(
     "float_order",
-    lambda s, d: table(s, d, "customer").select("c_custkey", float_code(F.col("c_acctbal")).alias("code")).select("c_custkey", F.expr("rank() over (order by code)").alias("place")),
-    "SELECT c_custkey, rank() OVER (ORDER BY c_acctbal) AS place FROM customer",
+    lambda s, d: table(s, d, "customer").select("c_custkey", "c_nationkey", float_code(F.col("c_acctbal")).alias("code")).select("c_custkey", F.expr("rank() over (partition by c_nationkey order by code)").alias("place")),
+    "SELECT c_custkey, rank() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal) AS place FROM customer",
 )
 
 # Groupings, windows, joins around the methods --------------------------------------------------------
@@ -422,8 +483,6 @@ SELECT CAST(floor(epoch(min(ts))) AS BIGINT) AS start, CAST(floor(epoch(max(ts)
 
 def stream_cells(s: SparkSession, d: str) -> DataFrame:
     """events4 built from deltas of a stream equals the batch build."""
-    from bracket.session import shared_path
-
     rows = streams.read_stream(s, f"{d}/events*.parquet", table(s, d, "events").schema)
     from bracket.sources.cubes import SPARK
 

@@ -173,6 +173,19 @@ CUBES: dict[str, Cube] = {
     ),
 }
 
+#: Clusters: rows gather around CENTRES points of a 4 x 64 space, at distances that fall off by halving.
+CENTRES = 12
+
+
+def _clustered_code(k: int) -> str:
+    x = f"((({ROW_HASH} % {PRIME}) * {DIM_HASH[k]} + {(k + 1) * 32452843}) % {PRIME})"
+    h, centre = f"(({x} * {x}) % {PRIME})", f"((l_partkey % {CENTRES} + 1) * {DIM_HASH[k + 4]} % {PRIME} % 64)"
+    away = f"({h} % (CASE WHEN {h} % 8 < 4 THEN 3 WHEN {h} % 8 < 6 THEN 7 WHEN {h} % 8 < 7 THEN 15 ELSE 31 END))"
+    return f"({centre} + {away}) % 64"
+
+
+CUBES["clusters4"] = Cube(_spec("clusters4", x=64, y=64, z=64, w=64), "lineitem", (), tuple(_clustered_code(k) for k in range(4)), cents("l_extendedprice"))
+
 #: Orders by calendar (year, month and day as rungs of one dimension) and by plain days, for boxes that are calendar units.
 CALENDAR = "(year(o_orderdate) - 1995) * 512 + month(o_orderdate) * 32 + day(o_orderdate)"
 CUBES["orders_calendar"] = Cube(

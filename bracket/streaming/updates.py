@@ -11,6 +11,7 @@ from pyspark.sql.streaming import StreamingQuery
 
 from bracket.model import CubeSpec
 from bracket.operators.cells import keyed
+from bracket.operators.maintain import Store
 from bracket.session import shared_path, ship
 
 
@@ -30,6 +31,23 @@ def write_deltas(facts: DataFrame, spec: CubeSpec, measure: str | None, target:
     return facts.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def maintain_tree(facts: DataFrame, measure: str | None, store: Store, checkpoint: str) -> StreamingQuery:
+    """Keep a stored tree up to date with a stream: each micro-batch's changed cells become an update of their buckets alone.
+
+    Late rows are as good as any. A replayed batch is known by its number, which the version's marker holds, and is left out.
+    """
+    spec = store.spec
+
+    def step(batch: DataFrame, number: int) -> None:
+        version = store.current()
+        if version is not None and store.commit(version)["note"].get("batch", -1) >= number:
+            return
+        val = F.coalesce(F.sum(measure), F.lit(0)).cast("long") if measure else F.count("*")
+        store.update(batch.groupBy(*spec.codes).agg(F.count("*").alias("item_cnt"), val.alias("val")), note={"batch": number})
+
+    return facts.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def current_cells(spark: SparkSession, spec: CubeSpec, target: str, base: DataFrame | None = None) -> DataFrame:
     """Base and all deltas merged on read."""
     deltas = spark.read.parquet(target).select(*spec.codes, "item_cnt", "val")

@@ -344,7 +344,7 @@ def test_pages(spark):
     got = pages.tree_pages(tree, whole, agg, [0.0], trace(tree, whole, agg)).first()
     assert (got["inner_pages"], got["leaf_pages"], got["nodes"]) == (1, 0, 1)
     directory = pages.page_directory(tree)
-    found = pages.locate_page(directory, tree.nodes.select("level", F.col("prefix").alias("key"))).withColumnRenamed("key", "prefix").join(tree.nodes.select("level", "prefix", F.col("page_no").alias("own")), ["level", "prefix"])
+    found = pages.locate_page(directory, tree.nodes.select("level", F.col("prefix").alias("key")), tree.spec).withColumnRenamed("key", "prefix").join(tree.nodes.select("level", "prefix", F.col("page_no").alias("own")), ["level", "prefix"])
     assert found.where("page_no <> own").isEmpty() and found.count() == tree.nodes.count()
     assert pages.choose_access(tree, full(DENSE.spec)) == "prune"
 
