@@ -14,12 +14,14 @@ from bracket.functions.codes import calendar_code, float_code, float_value
 from bracket.functions.zorder import common_level, z_key
 from bracket.model import CubeSpec, Dimension
 from bracket.operators import baselines, pages, regions, update
-from bracket.operators.answer import Answer, answer, resume
+from bracket.operators.answer import Answer, answer, pinned, resume
 from bracket.operators.cells import build_cells, keyed
 from bracket.operators.refine import at_budget, at_relative_error, at_time, exact, examined, guaranteed_error, trace, when
 from bracket.operators.summary import Aggregate, UnsupportedAggregate, aggregate, register_summary
 from bracket.operators.tree import build_tree, edges, tree_stats
+from bracket.operators.maintain import Store, open_store
 from bracket.plans.boxes import box_from_predicate, box_mix, boxes_of, full, random_boxes
+from bracket.session import shared_path
 from bracket.sources.cubes import CUBES, TOY_BOX, TOY_CELLS, TOY_SPEC, toy_cells
 from bracket.sources.store import open_tree, read_facts, save_tree
 
@@ -281,6 +283,62 @@ def test_stop_rules(acct):
     assert guaranteed_error(0, 0, 5) == float("inf") and guaranteed_error(8, 10.5, 13) == pytest.approx(2.5 / 10.5)
 
 
+@pytest.fixture(scope="module")
+def paged(acct):
+    return pages.paginate(acct, 4, 4).stored()
+
+
+@pytest.mark.parametrize("name", ["sum", "max"])
+def test_answers_with_a_small_top_equal_traces(spark, acct, name):
+    box = [(3, 17), (1, 3), (10, 50)]
+    tree, agg = replace(acct), aggregate(name)
+    assert pinned(tree, 10).level == 1  # later rounds read the stored levels
+    want = trace(acct, boxes_of(spark, ACCT.spec, [box]), agg).orderBy("round").collect()
+    got = list(answer(tree, box, agg))
+    assert [(b.round, b.nodes_seen, b.lower, b.upper) for b in got] == [(r["round"], r["nodes_seen"], float(r["lower"]), float(r["upper"])) for r in want[: len(got)]]
+    plan = Answer(replace(acct), box, agg)._level(acct.levels)._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters" in plan and "GreaterThanOrEqual(z," in plan
+
+
+@pytest.mark.parametrize("order", ["hops", "widest"])
+def test_orders_of_refinement_end_alike(acct, order):
+    box = [(3, 17), (1, 3), (10, 50)]
+    level, other = (list(answer(acct, box, aggregate("sum"), **how)) for how in ({}, {"order": order}))
+    assert (other[-1].lower, other[-1].upper, other[-1].is_exact) == (level[-1].lower, level[-1].upper, True)
+    assert all(b.lower <= level[-1].lower <= b.upper for b in other) and all(a.upper - a.lower >= b.upper - b.lower for a, b in itertools.pairwise(other))
+
+
+def test_steps_by_page_budgets_and_deadlines(acct, paged):
+    box, agg = [(3, 17), (1, 3), (10, 50)], aggregate("sum")
+    last = list(answer(acct, box, agg))[-1]
+    steps = list(answer(paged, box, agg, step="page"))
+    assert (steps[-1].lower, steps[-1].is_exact) == (last.lower, True) and len(steps) > ACCT.spec.levels + 1
+    assert all(b.lower <= last.lower <= b.upper for b in steps) and [b.pages_seen for b in steps] == sorted(b.pages_seen for b in steps)
+    few = list(answer(paged, box, agg, at_budget(pages=3), step="page"))
+    assert few[-1].pages_seen == 3 and not few[-1].is_exact
+    part = Answer(paged, box, agg, step="page")
+    seen = list(itertools.islice(part.until(lambda b: False), 5))
+    rest = list(resume(paged, box, agg, part.state, step="page"))
+    assert rest[0].pages_seen >= seen[-1].pages_seen and rest[-1].lower == last.lower
+    late = Answer(acct, box, agg)
+    assert len(list(late.until(lambda b: b.is_exact, seconds=0.0))) <= 2 and late.state["round"] < ACCT.spec.levels
+    with pytest.raises(ValueError):
+        Answer(replace(acct, kept=False), box, agg)
+    with pytest.raises(ValueError):
+        Answer(acct, box, agg, step="page")
+
+
+def test_errors_join_traces_with_the_truth(acct, boxes):
+    agg = aggregate("count")
+    got = pages.errors(trace(acct, boxes, agg), exact(acct, ACCT.spec, boxes, agg)).collect()
+    for r in got:
+        low, mid, high, v = (float(r[c]) for c in ("lower", "estimate", "upper", "value"))
+        assert r["holds"] and r["width"] == high - low and r["guaranteed_error"] == guaranteed_error(low, mid, high)
+        assert r["actual_error"] == (0 if mid == v else math.inf if v == 0 else abs(mid - v) / abs(v)) and (not r["is_exact"] or r["actual_error"] == 0)
+    report = {r["round"]: r for r in pages.error_report(trace(acct, boxes, agg), exact(acct, ACCT.spec, boxes, agg)).collect()}
+    assert report[ACCT.spec.levels]["mean_actual"] == 0 and all(r["missed"] == 0 for r in report.values())
+
+
 def test_unsupported_and_registered_aggregates(acct, boxes):
     with pytest.raises(UnsupportedAggregate):
         aggregate("median")
@@ -320,6 +378,21 @@ def test_float_codes_keep_order(spark):
     assert all(r["x"] == r["y"] for r in back)
 
 
+def test_ranges_of_floats_are_boxes_of_digits():
+    from bracket.functions.codes import _float_digits, float_ranges
+
+    rng = random.Random(8)
+    values = [rng.choice([-1, 1]) * rng.random() * 10.0 ** rng.randrange(-3, 6) for _ in range(60)] + [0.0, 1.0, math.nextafter(1.0, 2), math.nextafter(1.0, 0)]
+    for _ in range(300):
+        low, high = sorted(rng.sample(values, 2))
+        boxes = float_ranges(low, high)
+        assert len(boxes) <= 5
+        for v in values:
+            inside = sum(all(a <= x <= b for x, (a, b) in zip(_float_digits(v), box, strict=True)) for box in boxes)
+            assert inside == (low <= v <= high)
+    assert float_ranges(1.0, 1.0) and not float_ranges(2.0, 1.0)
+
+
 def test_calendar_codes_nest(spark):
     df = spark.sql("select explode(sequence(date'1999-01-01', date'1999-12-31')) as d")
     got = [r[0] for r in df.select(calendar_code(F.col("d"), 1995)).collect()]
@@ -433,19 +506,55 @@ def test_update_costs(spark, acct):
 
 def test_overlay_adds_up_and_leaves_the_base(spark, acct, boxes):
     before = rows(acct.nodes)
-    delta = random_delta(spark, [r.asDict() for r in acct.cells.collect()], 11)
+    delta = random_delta(spark, [r.asDict() for r in acct.cells.collect()], 16)
     from bracket.operators.cells import merge_cells
 
     new = merge_cells(acct.cells, delta, ACCT.spec)
     truth = {r["qid"]: int(r["value"]) for r in exact(new, ACCT.spec, boxes, aggregate("sum")).collect()}
-    gone = delta.groupBy("d1", "d2", "d3").agg(F.sum("item_cnt").alias("n")).join(acct.cells, ["d1", "d2", "d3"], "left").where("n + coalesce(item_cnt, 0) <= 0")
+    count = {r["qid"]: int(r["value"]) for r in exact(new, ACCT.spec, boxes, aggregate("count")).collect()}
+    lost = delta.unionByName(acct.cells.select(*delta.columns)).groupBy("d1", "d2", "d3").agg(F.sum("item_cnt").alias("n"), F.sum("val").alias("v"))
+    assert lost.where("n = 0").count() > 0 and lost.where("n < 0 or (n = 0 and v <> 0)").isEmpty()  # whole cells go, and nothing is left of them
     for r in update.overlay(acct, delta).trace(boxes).collect():
-        if gone.isEmpty():
-            assert r["sum_lower"] <= truth[r["qid"]] <= r["sum_upper"]
-        assert r["sum_lower"] <= r["sum_upper"]
+        assert r["sum_lower"] <= truth[r["qid"]] <= r["sum_upper"] and r["count_lower"] <= count[r["qid"]] <= r["count_upper"]
+        if r["round"] == ACCT.spec.levels:
+            assert r["sum_lower"] == r["sum_upper"] and r["count_lower"] == r["count_upper"]
     assert rows(acct.nodes) == before
 
 
+def test_a_store_writes_what_a_delta_touches(spark, acct):
+    store = Store(spark, shared_path(spark, "store"), ACCT.spec, 256)
+    with pytest.raises(ValueError):
+        store.tree()
+    first = store.create(acct.cells)
+    assert first.cells == acct.cells.count() and same(store.tree().nodes, acct.nodes)
+    one = acct.cells.limit(1).select("d1", "d2", "d3", F.lit(1).cast("long").alias("item_cnt"), F.lit(5).cast("long").alias("val"))
+    (small,) = store.update(one)
+    assert small.buckets == 1 and small.cells + small.nodes < (first.cells + first.nodes) / 4
+    delta = random_delta(spark, [r.asDict() for r in store.tree().cells.collect()], 21)
+    from bracket.operators.cells import merge_cells
+
+    want = build_tree(merge_cells(store.tree().cells, delta, ACCT.spec), ACCT.spec).stored()
+    store.update(delta, batch_size=25)
+    now = open_store(spark, store.path).tree()
+    assert same(now.nodes, want.nodes) and same(now.cells.drop("cut"), want.cells.drop("cut"))
+    assert same(store.tree(0).nodes, acct.nodes)  # readers of an older version see it whole
+    version = store.compact().version
+    assert store.versions()[-1] == version and same(store.tree().nodes, want.nodes)
+    change = update.structure_change(acct, want).first()
+    assert change["created"] - change["removed"] == want.nodes.count() - acct.nodes.count()
+
+
+def test_a_stream_keeps_a_tree(spark, tmp_path):
+    from bracket.streaming import updates
+
+    facts = ACCT.facts(spark, SF)
+    facts.repartition(4).write.parquet(f"file://{tmp_path}/in")
+    store = Store(spark, f"file://{tmp_path}/store", ACCT.spec, 16)
+    for log in ("a", "a", "b"):  # the second run finds nothing new; a new log replays batches whose numbers are known
+        updates.maintain_tree(updates.read_stream(spark, f"file://{tmp_path}/in", facts.schema, files=2), "m", store, f"file://{tmp_path}/{log}").awaitTermination()
+    assert len(store.versions()) == 2 and same(store.tree().nodes, ACCT.tree(spark, SF).nodes)
+
+
 # Storage, streams, plans ---------------------------------------------------------------------------------
 
 
