@@ -519,6 +519,32 @@ def test_alignment_against_longest_common_subsequence():
     assert license.rising([3, 1, 2, 5, 4, 6]) in ([1, 2, 3, 5], [1, 2, 4, 5])
 
 
+def test_alignment_of_distinct_words_is_a_longest_common_subsequence():
+    rng = random.Random(6)
+    for _ in range(200):
+        b = [f"w{k}" for k in range(rng.randrange(1, 30))]
+        a = [w for w in b if rng.random() < 0.8] + [f"x{k}" for k in range(rng.randrange(6))]
+        if rng.random() < 0.7:
+            rng.shuffle(a)
+        place = {w: j for j, w in enumerate(b)}
+        order = [place[w] for w in a if w in place]
+        best = [1] * len(order)
+        for i, x in enumerate(order):
+            best[i] = 1 + max((best[j] for j in range(i) if order[j] < x), default=0)
+        assert len(license.align(a, b)) == max(best, default=0)
+
+
+@pytest.mark.parametrize("name", list(license.TEMPLATES))
+def test_relatives_are_told_apart(name):
+    scanner = license.Scanner(license.TEMPLATES)
+    prose = "some words before the text and a few others of it"
+    for text in (license.TEMPLATES[name], f"{prose} {license.TEMPLATES[name]} {prose}"):
+        best = max(scanner.scan(text), key=lambda f: (round(f.coverage * len(scanner.templates[f.template])), f.coverage))
+        assert best.template == name
+    changed = license.TEMPLATES["BSD-3-Clause"].replace("the copyright holder nor", "Example Works Limited nor")
+    assert max(scanner.scan(changed), key=lambda f: round(f.coverage * len(scanner.templates[f.template]))).template == "BSD-3-Clause"
+
+
 def test_license_scan(spark):
     filler = " ".join(f"word{k}" for k in range(400))
     mit = license.TEMPLATES["MIT"].replace("sublicense", "relicense").replace("\n", " ")
@@ -527,6 +553,9 @@ def test_license_scan(spark):
     assert got[0]["license"] == "MIT" and got[0]["start_word"] == 400 and got[0]["coverage"] > 0.98
     assert got[1]["license"] == "MIT-notice" and got[1]["coverage"] == 1.0
     assert [got[k]["license"] for k in (2, 3, 4, 6)] == [None] * 4 and got[3]["n_words"] == 0
+    assert license.scan_documents(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+    long = license.scan_documents(spark.createDataFrame([(1, f"{filler} " * 200 + mit)], "doc_id long, text string")).first()
+    assert long["license"] == "MIT" and long["start_word"] == 80_000
     assert got[5]["license"] == "Apache-2.0-header" and "Apache-2.0-notice" in got[5]["all_licenses"]
 
 
