@@ -14,7 +14,7 @@ from bracket.operators import baselines, pages, regions, update
 from bracket.operators.answer import answer
 from bracket.operators.cells import build_cells
 from bracket.operators.maintain import Store
-from bracket.operators.refine import exact, first_round, trace
+from bracket.operators.refine import exact, examined, first_round, trace
 from bracket.operators.summary import aggregate, exact_holistic
 from bracket.operators.tree import SummaryTree, build_tree, edges, tree_stats
 from bracket.plans import oracle
@@ -187,6 +187,23 @@ add(
     "SELECT 0::BIGINT AS qid, count(*) AS orders FROM orders WHERE o_orderdate < DATE '1998-01-01' AND o_totalprice >= 251000",
 )
 
+
+
+def contained_block(s: SparkSession, d: str) -> DataFrame:
+    """Orders before 1998 under 400,000: per round, nodes that lie wholly inside and answer for all below them, and those still cut."""
+    tree = stored(ORDERS, s, d)
+    pairs = examined(tree, boxes_of(s, ORDERS.spec, [INTRO_BOX])).where(F.col("level") < ORDERS.spec.levels)
+    count = lambda kind: F.sum((F.col("kind") == kind).cast("long"))
+    return pairs.groupBy("round").agg(count("in").alias("contained"), count("cut").alias("cut"), F.sum(F.when(F.col("kind") == "in", F.col("n")).otherwise(0)).alias("orders"))
+
+
+INTRO_BOX = [(0, 1095), (0, 4), (0, 399)]
+add(
+    "intro_contained_blocks",
+    contained_block,
+    f"WITH {oracle.tree_ctes(ORDERS)}, {oracle.visited_ctes(ORDERS, 0, 0, oracle.given_boxes_sql([INTRO_BOX]))} SELECT round, count(*) FILTER (kind = 'in') AS contained, count(*) FILTER (kind = 'cut') AS cut, coalesce(sum(n) FILTER (kind = 'in'), 0)::BIGINT AS orders FROM seen WHERE level < {ORDERS.spec.levels} GROUP BY round",
+)
+
 # Pages and baselines ------------------------------------------------------------------------------
 
 
@@ -196,6 +213,8 @@ def paged(name: str, s: SparkSession, d: str) -> SummaryTree:
 
 
 PAGE_BOXES = 60
+#: Qualities of the page reports: guaranteed relative errors.
+QUALITIES = (0.0, 0.01, 0.05, 0.1, 0.2, 0.5)
 
 
 def pages_tree(s: SparkSession, d: str) -> DataFrame:
@@ -208,11 +227,11 @@ add("pages_ideal", lambda s, d: pages.ideal_pages(paged("dense16", s, d), random
 add("pages_ideal_sparse10", lambda s, d: pages.ideal_pages(paged("sparse10", s, d), random_boxes(s, SPARSE.spec, PAGE_BOXES, SEED)), oracle.ideal_sql(SPARSE, PAGE_BOXES, SEED, 72, 131))
 
 
-def page_report(name: str, agg: str, n: int, thresholds: tuple[float, ...] = (0.0, 0.2)) -> Query:
+def page_report(name: str, agg: str, n: int, thresholds: tuple[float, ...] = QUALITIES, bins: int = 5) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
         tree, boxes = paged(name, s, d), random_boxes(s, CUBES[name].spec, n, SEED)
         brackets = written(trace(tree, boxes, aggregate(agg)), "brackets")
-        return pages.page_report(tree, boxes, aggregate(agg), list(thresholds), brackets)
+        return pages.page_report(tree, boxes, aggregate(agg), list(thresholds), brackets, bins)
 
     return run
 
