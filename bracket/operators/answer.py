@@ -19,7 +19,8 @@ from pyspark.sql import functions as F
 from bracket.model import check_codes
 from bracket.operators.refine import Bracket, Stop, at_exact, contained, corners, disjoint, totals, weighed
 from bracket.operators.summary import GRAIN, Aggregate
-from bracket.operators.tree import HALF, SUMMARY, WIDE_SUMMARY, SummaryTree, halves
+from bracket.operators.tree import HALF, WIDE_SUMMARY, SummaryTree, halves
+from bracket.session import compilable
 
 #: Nodes that may be pinned, key ranges that a scan may name, and the share of cells from which a level is scanned whole.
 TOP_NODES, RANGES, SCAN_SHARE = 100_000, 64, 0.5
@@ -86,6 +87,7 @@ class Answer:
         check_codes(tree.spec, [a for a, _ in box], [b for _, b in box])
         self.tree, self.agg, self.order, self.step = tree, agg, order, step
         self.spark = tree.nodes.sparkSession
+        compilable(self.spark)
         self.tag = f"bracket-answer-{id(self)}"
         ends = [(max(a, 0), min(b, d.size - 1)) for (a, b), d in zip(box, tree.spec.dims, strict=True)]
         self.box = [(1 << 30, -1)] * len(ends) if any(a > b for a, b in ends) else ends
@@ -359,4 +361,4 @@ def resume(tree: SummaryTree, box: list[tuple[int, int]], agg: Aggregate, state:
     return Answer(tree, box, agg, dict(state), **how).until(stop or at_exact())
 
 
-__all__ = ["SUMMARY", "Answer", "answer", "pinned", "resume"]
+__all__ = ["Answer", "answer", "pinned", "resume"]
