@@ -4,7 +4,8 @@ A text's set holds the XXH64 hashes of its runs of `words` words. Texts of equal
 order of all shingles, frequent ones last (a bounded sample tells which; the order decides cost, never the result). Two
 sets that are similar enough share a shingle among the first n - ceil(0.8 n) + 1 of each, so only these are dealt out by
 shingle. Pairs that meet are dropped if their sizes, places, or 512-bit parities (a lower bound of the sets' difference)
-rule out the similarity; the rest is decided by the sets themselves.
+rule out the similarity, and so are pairs that share too few of their leading shingles: what one of them has before the
+end of the other's leading shingles and doesn't share there, it doesn't share at all. The rest is decided by the sets themselves.
 
 A group is what links connect, so pairs inside a group need no test: two rounds test each text's nearest partners in other
 groups, which is linear in the rows dealt, and the last round tests every remaining pair between groups.
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 
 from bracket.llm.components import components
 from bracket.llm.linededup import text_key
-from bracket.session import ship, written
+from bracket.session import discard, fresh, ship, written
 
 #: Fixed values. The similarity is 4/5 throughout: |A & B| * 9 >= (|A| + |B|) * 4, and |A ^ B| * 9 <= |A| + |B|.
 WORDS = 5
@@ -35,6 +36,10 @@ MAX_FREQUENT = 50_000
 BITS = 512
 NEAREST = 1
 CHUNK = 50_000
+#: Above this many shingles in two sets, a parity hardly tells them from strangers.
+TOLD_APART = 1400
+#: Bits of a table of marked keys, which bounds what is broadcast; more keys only mark more rows that are none.
+MARKS = 1 << 23
 
 
 def shingles(text: bytes | None, words: int = WORDS) -> np.ndarray:
@@ -119,34 +124,41 @@ def between_groups(met: DataFrame, label: DataFrame) -> DataFrame:
 
 
 def candidates(rows: DataFrame, nearest: bool) -> DataFrame:
-    """From rows (h, node, n, at, parity, label) to pairs (u, v, apart) of different labels that may be similar; nearest: for each row only the least apart."""
+    """From rows (h, node, n, at, parity, label) to pairs of different labels that may be similar, one row for each shared h.
+
+    Columns: u, v, apart, ahead (no early shingle rules the pair out), need (how many rows a similar pair has). nearest: for each row only the least apart.
+    """
     many = max(8, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     dealt = rows.select("h", "node", "label", "n", "at", "parity").repartition(many, "h").sortWithinPartitions("h", "n", "node")
 
     def pairs(h, node, label, n, at, bits) -> pa.RecordBatch:
         best, far = np.full(len(h), -1), np.full(len(h), BITS + 1)
-        us, vs, ds = [], [], []
+        us, vs, ds, es, ks = [], [], [], [], []
         low, d = np.arange(len(h)), 1
         while len(low := low[low + d < len(h)]):
             low = low[(h[low] == h[low + d]) & (5 * n[low] >= 4 * n[low + d])]  # sizes rise inside h: what ends here ends for good
             a = low[label[low] != label[low + d]]
             both = n[a] + n[a + d]
-            a = a[9 * np.minimum(n[a] - at[a], n[a + d] - at[a + d]) >= 4 * both]
+            ahead = 9 * np.minimum(n[a] - at[a], n[a + d] - at[a + d]) >= 4 * both
+            if nearest:
+                a, both, ahead = a[ahead], both[ahead], ahead[ahead]
             apart = np.bitwise_count(bits[a] ^ bits[a + d]).sum(axis=1).astype(np.int64)
-            ok = 9 * apart <= n[a] + n[a + d]
-            a, apart = a[ok], apart[ok]
+            ok = 9 * apart <= both
+            a, both, ahead, apart = a[ok], both[ok], ahead[ok], apart[ok]
             if nearest:
                 for x, y in ((a, a + d), (a + d, a)):
                     better = apart < far[x]
                     best[x[better]], far[x[better]] = y[better], apart[better]
             else:
-                us, vs, ds = [*us, node[a]], [*vs, node[a + d]], [*ds, apart]
+                beyond = (4 * np.maximum(n[a], n[a + d]) + 4) // 5 - 1  # what follows the leading shingles
+                us, vs, ds, es, ks = [*us, node[a]], [*vs, node[a + d]], [*ds, apart], [*es, ahead], [*ks, (4 * both + 8) // 9 - beyond]
             d += 1
         if nearest:
             hit = np.flatnonzero(best >= 0)
-            us, vs, ds = [node[hit]], [node[best[hit]]], [far[hit]]
-        out = [np.concatenate(x) if x else np.empty(0, np.int64) for x in (us, vs, ds)]
-        return pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in out], names=["u", "v", "apart"])
+            both = n[hit] + n[best[hit]]
+            us, vs, ds, es, ks = [node[hit]], [node[best[hit]]], [far[hit]], [np.ones(len(hit))], [np.where(both > TOLD_APART, both // 40, 1)]
+        out = [np.concatenate(x) if x else np.empty(0, np.int64) for x in (us, vs, ds, es, ks)]
+        return pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in out], names=["u", "v", "apart", "ahead", "need"])
 
     def found(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[list[np.ndarray]] = []
@@ -163,13 +175,27 @@ def candidates(rows: DataFrame, nearest: bool) -> DataFrame:
         if size:
             yield pairs(*[np.concatenate(x) for x in zip(*held, strict=True)])
 
-    return dealt.mapInArrow(found, "u long, v long, apart long")
+    return dealt.mapInArrow(found, "u long, v long, apart long, ahead long, need long")
+
+
+def marked(df: DataFrame, keys: DataFrame, by: str, name: str) -> DataFrame:
+    """df with a boolean column name: it is true wherever the long column `by` is one of those in keys, and false in most other rows.
+
+    What is broadcast is a table of MARKS bits, however many keys there are.
+    """
+    word, bits = fresh(df, "mark_word"), fresh(df, "mark_bits")
+    place = lambda c: F.floor(F.pmod(F.col(c), F.lit(MARKS)) / 64)
+    one = F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.col(by), F.lit(64)).cast("int"))
+    table = keys.select(place(by).alias(word), one.alias(bits)).groupBy(word).agg(F.bit_or(bits).alias(bits))
+    found = df.withColumn(word, place(by)).join(F.broadcast(table), word, "left")
+    set_here = F.getbit(F.col(bits), F.pmod(F.col(by), F.lit(64)).cast("int")) == 1
+    return found.select(*df.columns, F.coalesce(set_here, F.lit(False)).alias(name))
 
 
 def _texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """(node, text) of wanted nodes (node, tx), from a text that has the set. Texts shrink on their way, sets of hashes don't."""
     texts = docs.select(text_key(F.col("text")).alias("tx"), F.col("text").cast("binary").alias("text"))
-    return texts.join(wanted, "tx").select("node", "text").dropDuplicates(["node"])
+    return marked(texts, wanted, "tx", "hit").where("hit").join(wanted, "tx").select("node", "text").dropDuplicates(["node"])
 
 
 def alike(pairs: DataFrame, texts: DataFrame, words: int) -> DataFrame:
@@ -197,26 +223,39 @@ def near_copies(docs: DataFrame, words: int = WORDS, key: str = "doc_id") -> Dat
     """Per row of docs: key, tx (its text's hash) and label, which rows share that chains of similar texts connect."""
     spark = docs.sparkSession
     ship(spark)
-    rows = written(sets(docs, words, key), "sets")
-    nodes = written(rows.groupBy("node").agg(F.min("tx").alias("tx"), F.first("n").alias("n"), F.first("lead").alias("lead"), F.first("parity").alias("parity")), "nodes")
+    whole = written(sets(docs, words, key), "sets")
+    rows = written(whole.select(key, "tx", "node"), "rows")
+    nodes = written(whole.groupBy("node").agg(F.min("tx").alias("tx"), F.first("n").alias("n"), F.first("lead").alias("lead"), F.first("parity").alias("parity")), "nodes")
+    discard(whole)
     met = written(meeting(nodes), "meeting")
-    links = label = full = None
-    for nearest in (True, True, False):
+    narrow = written(nodes.drop("lead"), "narrow")
+    discard(nodes)
+    links = label = None
+
+    def confirmed(pairs: DataFrame) -> DataFrame:
+        """links with those of pairs that are similar."""
+        ends = pairs.select(F.col("u").alias("node")).unionByName(pairs.select(F.col("v").alias("node"))).distinct()
+        full = written(_texts(docs, written(narrow.select("node", "tx").join(ends, "node", "left_semi"), "wanted")), "full")
+        now = alike(pairs, full, words)
+        now = written(now if links is None else links.unionByName(now), "links")
+        discard(full)
+        return now
+
+    for k, nearest in enumerate((True, True, False)):
         # Rows stay narrow where they are stored; the parities join them for the comparison alone.
         at = met.withColumn("label", F.col("node")) if label is None else written(between_groups(met, label), "meeting")
         met = at.select("h", "node", "n", "at")
-        found = candidates(at.join(nodes.select("node", "parity"), "node"), nearest)
+        found = candidates(at.join(narrow.select("node", "parity"), "node"), nearest)
         if nearest:
-            each = found.groupBy("u", "v").agg(F.min("apart").alias("apart")).groupBy("u").agg(F.sort_array(F.collect_list(F.struct("apart", "v"))).alias("near"))
-            found = each.select("u", F.explode(F.slice("near", 1, NEAREST)).alias("x")).select("u", F.col("x.v").alias("v"))
-        pairs = written(found.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "pairs")
-        if full is None:
-            # A node of any pair has a nearest partner, so later pairs are of these nodes too.
-            ends = pairs.select(F.col("u").alias("node")).unionByName(pairs.select(F.col("v").alias("node"))).distinct()
-            wanted = written(nodes.select("node", "tx").join(ends, "node", "left_semi"), "wanted")
-            full = written(_texts(docs, wanted), "full")
-            met = met.join(wanted.select("node"), "node", "left_semi")
-        now = alike(pairs, full, words)
-        links = written(now if links is None else links.unionByName(now), "links")
+            near = written(found.groupBy("u", "v").agg(F.count("*").alias("k"), F.min("apart").alias("apart"), F.min("need").alias("need")), "near")
+            each = near.where("k >= need").groupBy("u").agg(F.sort_array(F.collect_list(F.struct("apart", "v"))).alias("near"))
+            pairs = each.select("u", F.explode(F.slice("near", 1, NEAREST)).alias("x")).select("u", F.col("x.v").alias("v"))
+            if not k:
+                # A node of any pair has a nearest partner, so later pairs are of these nodes too.
+                ends = near.select(F.col("u").alias("node")).unionByName(near.select(F.col("v").alias("node"))).distinct()
+                met = met.join(written(ends, "ends"), "node", "left_semi")
+        else:
+            pairs = found.groupBy("u", "v").agg(F.count("*").alias("k"), F.max("ahead").alias("ahead"), F.min("need").alias("need")).where("ahead = 1 and k >= need")
+        links = confirmed(written(pairs.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "pairs"))
         label = components(links).select(F.col("u").alias("node"), F.col("v").alias("label"))
-    return rows.select(key, "tx", "node").join(label, "node", "left").select(key, "tx", F.coalesce("label", "node").alias("label"))
+    return rows.join(label, "node", "left").select(key, "tx", F.coalesce("label", "node").alias("label"))

@@ -40,10 +40,16 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     No contract of a query binds this stage: near copies are texts whose five-word shingles have a Jaccard similarity of 0.8 or more.
     """
     place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "tx")
-    key, tx = fresh(docs, "least_id"), fresh(docs, "least_tx")
-    least = nearcopies.near_copies(docs).groupBy("label").agg(F.min(place).alias("first")).select(F.col("first.doc_id").alias(key), F.col("first.tx").alias(tx))
-    same = F.col("doc_id").eqNullSafe(F.col(key)) & (linededup.text_key(F.col("text")) == F.col(tx))
-    return docs.join(least, same).drop(key).dropDuplicates(["doc_id", tx]).drop(tx)
+    key, tx, hit = fresh(docs, "least_id"), fresh(docs, "least_tx"), fresh(docs, "in_group")
+    copies = written(nearcopies.near_copies(docs), "copies")
+    groups = written(copies.groupBy("label").agg(F.count("*").alias("k"), F.min(place).alias("first")), "groups")
+    shared = written(copies.join(groups.where("k > 1"), "label").select(F.col("tx").alias(tx)).distinct(), "shared")
+    # Rows without a copy stay where they are; only marked ones, with all of a group's texts among them, are dealt out.
+    seen = nearcopies.marked(docs.withColumn(tx, linededup.text_key(F.col("text"))), shared, tx, hit)
+    least = groups.select(F.col("first.doc_id").alias(key), F.col("first.tx").alias(tx))
+    least = nearcopies.marked(least, shared, tx, hit).where(F.col(hit)).drop(hit)
+    chosen = seen.where(F.col(hit)).join(least, tx).where(F.col("doc_id").eqNullSafe(F.col(key))).dropDuplicates(["doc_id", tx])
+    return seen.where(~F.col(hit)).select(docs.columns).unionByName(chosen.select(docs.columns))
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

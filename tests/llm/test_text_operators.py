@@ -704,6 +704,39 @@ def test_near_copies_are_those_of_brute_force_jaccard(spark, docs):
     assert nearcopies.near_copies(docs.limit(0)).count() == 0
 
 
+def test_long_strangers_are_told_apart_without_their_texts(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    pool = [" ".join(f"p{k}w{i}" for i in range(100)) for k in range(200)]
+    texts = {k: " ".join(pool[i] for i in rng.choice(200, size=30, replace=False)) for k in range(80)}  # 3,000 words each, few of them their own
+    texts[80] = texts[0] + " and five words more here"
+    tested, alike = [], nearcopies.alike
+    monkeypatch.setattr(nearcopies, "alike", lambda pairs, *more: tested.append(pairs.count()) or alike(pairs, *more))
+    got = {r["doc_id"]: r["label"] for r in nearcopies.near_copies(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+    assert got[0] == got[80] and len(set(got.values())) == 80 and sum(tested) <= 8
+
+
+def test_marks_miss_no_key(spark):
+    keys = [0, -1, 5, 63, 64, -(2**63), 2**63 - 1, nearcopies.MARKS + 1]
+    rows = spark.createDataFrame([(k, 7) for k in [*keys, 2, 6, 65]], "tx long, mark_word int")
+    got = nearcopies.marked(rows, spark.createDataFrame([(k,) for k in keys], "tx long"), "tx", "hit")
+    assert got.columns == ["tx", "mark_word", "hit"] and {r["tx"] for r in got.collect() if r["hit"]} == set(keys)
+    assert nearcopies.marked(rows, rows.limit(0), "tx", "hit").where("hit").count() == 0
+
+
+def test_stage_leaves_texts_without_copies_in_place(spark, monkeypatch):
+    import corpus_pipeline as p
+
+    rng = np.random.default_rng(9)
+    rows = [(k, rng.bytes(5000).hex(), "en", "s", 1) for k in range(300)] + [(300, "a b", "en", "s", 1), (301, "A b", "en", "s", 1)]
+    docs = spark.createDataFrame(rows, DOCS)
+    copies = nearcopies.near_copies(docs).localCheckpoint()
+    monkeypatch.setattr(nearcopies, "near_copies", lambda _: copies)
+    shuffled = lambda: spark.sparkContext._jsc.sc().statusStore().executorList(False).apply(0).totalShuffleWrite()
+    before = shuffled()
+    got = {r["doc_id"] for r in p.drop_near_copies(spark, docs, SF).collect()}
+    assert got == set(range(301)) and shuffled() - before < 300 * 5000 / 5
+
+
 def test_stage_drops_copies_that_differ_in_a_few_words(spark):
     import corpus_pipeline as p
 
