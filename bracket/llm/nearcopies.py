@@ -7,8 +7,12 @@ shingle. Pairs that meet are dropped if their sizes, places, or 512-bit parities
 rule out the similarity, and so are pairs that share too few of their leading shingles: what one of them has before the
 end of the other's leading shingles and doesn't share there, it doesn't share at all. The rest is decided by the sets themselves.
 
-A group is what links connect, so pairs inside a group need no test: two rounds test each text's nearest partners in other
-groups, which is linear in the rows dealt, and the last round tests every remaining pair between groups.
+Links come from similarity fingerprints first: each set has a 64-bit SimHash, BK-trees link those within RADIUS bits
+(`bracket/llm/simhash.py`), and the sets themselves confirm each link. Fingerprints of similar sets may differ by more bits
+than a tree can search for, so an exact search of the shingles adds what they miss.
+
+A group is what links connect, so pairs inside a group need no test: two rounds of the search test each text's nearest partners in
+other groups, which is linear in the rows dealt, and the last round tests every remaining pair between groups.
 
 Edge cases: null, empty and blank texts have one set in common; fewer words than a shingle: the whole sequence is the one
 shingle; case and white space don't count; an empty table gives no rows.
@@ -24,6 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from bracket.llm import simhash
 from bracket.llm.components import components
 from bracket.llm.linededup import text_key
 from bracket.session import discard, fresh, ship, written
@@ -33,6 +38,7 @@ WORDS = 5
 SEED = 42
 SAMPLE_TEXTS = 2000
 MAX_FREQUENT = 50_000
+RADIUS = 3
 BITS = 512
 NEAREST = 1
 CHUNK = 50_000
@@ -69,6 +75,12 @@ def parity(values: np.ndarray) -> bytes:
     return np.packbits((np.bincount((values % BITS).astype(np.int64), minlength=BITS) & 1).astype(np.uint8)).tobytes()
 
 
+def fingerprint(values: np.ndarray) -> int:
+    """The unsigned SimHash of a set: a bit is set if it is set in over half of the hashes."""
+    ones = np.unpackbits(values.astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * ones > len(values)).tobytes(), "big")
+
+
 def _lists(found: list[np.ndarray]) -> pa.ListArray:
     ends = np.cumsum([0, *map(len, found)]).astype(np.int32)
     return pa.ListArray.from_arrays(pa.array(ends), pa.array((np.concatenate(found) if found else np.empty(0, np.uint64)).view(np.int64)))
@@ -90,20 +102,30 @@ def frequent_shingles(docs: DataFrame, words: int = WORDS) -> tuple[np.ndarray,
 
 
 def sets(docs: DataFrame, words: int = WORDS, key: str = "doc_id") -> DataFrame:
-    """Per row: key, the text's hash tx, its set's hash, size, leading shingles and parities."""
+    """Per row: key, the text's hash tx, its set's hash, size, leading shingles, parities and fingerprint fp."""
     frequent, counts = frequent_shingles(docs, words)
-    names = [key, "tx", "node", "n", "lead", "parity"]
+    names = [key, "tx", "node", "n", "lead", "parity", "fp"]
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = [shingles(t, words) for t in batch.column(2).to_pylist()]
             node = np.array([xxhash.xxh3_64_intdigest(v.tobytes()) for v in found], dtype=np.uint64).view(np.int64)
             lead = _lists([leading(v, frequent, counts) for v in found])
+            fp = np.array([fingerprint(v) for v in found], dtype=np.uint64).view(np.int64)
             out = [batch.column(0).cast(pa.int64()), batch.column(1), pa.array(node), pa.array([len(v) for v in found], pa.int32()), lead, pa.array([parity(v) for v in found], pa.binary())]
-            yield pa.RecordBatch.from_arrays(out, names=names)
+            yield pa.RecordBatch.from_arrays([*out, pa.array(fp)], names=names)
 
     plain = docs.select(key, text_key(F.col("text")).alias("tx"), F.col("text").cast("binary").alias("text"))
-    return plain.mapInArrow(rows, f"{key} long, tx long, node long, n int, lead array<long>, parity binary")
+    return plain.mapInArrow(rows, f"{key} long, tx long, node long, n int, lead array<long>, parity binary, fp long")
+
+
+def by_fingerprint(nodes: DataFrame) -> DataFrame:
+    """Pairs (u, v) of nodes (node, fp): the first node of a fingerprint with its others, and the first nodes of fingerprints that BK-trees link."""
+    first = written(nodes.groupBy("fp").agg(F.min("node").alias("first")), "first")
+    same = nodes.select("node", "fp").join(first, "fp").where("node != first").select(F.col("node").alias("u"), F.col("first").alias("v"))
+    one, two = (first.select(F.col("fp").alias(c), F.col("first").alias(f"_{c}")) for c in ("u", "v"))
+    linked = simhash.links(first.select("fp"), RADIUS).distinct().join(one, "u").join(two, "v")
+    return same.unionByName(linked.select(F.col("_u").alias("u"), F.col("_v").alias("v")))
 
 
 def meeting(nodes: DataFrame) -> DataFrame:
@@ -225,12 +247,12 @@ def near_copies(docs: DataFrame, words: int = WORDS, key: str = "doc_id") -> Dat
     ship(spark)
     whole = written(sets(docs, words, key), "sets")
     rows = written(whole.select(key, "tx", "node"), "rows")
-    nodes = written(whole.groupBy("node").agg(F.min("tx").alias("tx"), F.first("n").alias("n"), F.first("lead").alias("lead"), F.first("parity").alias("parity")), "nodes")
+    nodes = written(whole.groupBy("node").agg(F.min("tx").alias("tx"), F.first("n").alias("n"), F.first("lead").alias("lead"), F.first("parity").alias("parity"), F.first("fp").alias("fp")), "nodes")
     discard(whole)
     met = written(meeting(nodes), "meeting")
     narrow = written(nodes.drop("lead"), "narrow")
     discard(nodes)
-    links = label = None
+    links = None
 
     def confirmed(pairs: DataFrame) -> DataFrame:
         """links with those of pairs that are similar."""
@@ -241,9 +263,14 @@ def near_copies(docs: DataFrame, words: int = WORDS, key: str = "doc_id") -> Dat
         discard(full)
         return now
 
+    def suggested(pairs: DataFrame) -> DataFrame:
+        return written(pairs.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "pairs")
+
+    links = confirmed(suggested(by_fingerprint(narrow)))
+    label = components(links).select(F.col("u").alias("node"), F.col("v").alias("label"))
     for k, nearest in enumerate((True, True, False)):
         # Rows stay narrow where they are stored; the parities join them for the comparison alone.
-        at = met.withColumn("label", F.col("node")) if label is None else written(between_groups(met, label), "meeting")
+        at = written(between_groups(met, label), "meeting")
         met = at.select("h", "node", "n", "at")
         found = candidates(at.join(narrow.select("node", "parity"), "node"), nearest)
         if nearest:
@@ -256,6 +283,6 @@ def near_copies(docs: DataFrame, words: int = WORDS, key: str = "doc_id") -> Dat
                 met = met.join(written(ends, "ends"), "node", "left_semi")
         else:
             pairs = found.groupBy("u", "v").agg(F.count("*").alias("k"), F.max("ahead").alias("ahead"), F.min("need").alias("need")).where("ahead = 1 and k >= need")
-        links = confirmed(written(pairs.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "pairs"))
+        links = confirmed(suggested(pairs))
         label = components(links).select(F.col("u").alias("node"), F.col("v").alias("label"))
     return rows.join(label, "node", "left").select(key, "tx", F.coalesce("label", "node").alias("label"))

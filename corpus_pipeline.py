@@ -37,7 +37,8 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep one row of each group of near copies: the least doc_id, null after all others; of different texts under it, the least text hash.
 
-    No contract of a query binds this stage: near copies are texts whose five-word shingles have a Jaccard similarity of 0.8 or more.
+    No contract of a query binds this stage: near copies are texts whose five-word shingles have a Jaccard similarity of 0.8 or more. SimHash
+    fingerprints and BK-trees give the first links, which the shingles confirm; an exact search adds those the fingerprints miss.
     """
     place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "tx")
     key, tx, hit = fresh(docs, "least_id"), fresh(docs, "least_tx"), fresh(docs, "in_group")

@@ -715,6 +715,29 @@ def test_long_strangers_are_told_apart_without_their_texts(spark, monkeypatch):
     assert got[0] == got[80] and len(set(got.values())) == 80 and sum(tested) <= 8
 
 
+def test_stage_links_by_fingerprints_and_trees_before_its_exact_search(spark, monkeypatch):
+    import corpus_pipeline as p
+
+    rng = np.random.default_rng(10)
+    words = [f"w{i}" for i in rng.integers(0, 10**6, size=2000)]
+    texts = {0: " ".join(words), 1: " ".join(words[:-1]), 2: " ".join(words[:1500]), 3: None, 4: " ", 5: "one two"} | {k: " ".join(words[k : k + 9]) for k in range(6, 30)}
+    found = {k: nearcopies.shingles((t or "").encode()) for k, t in texts.items()}
+    prints = {k: nearcopies.fingerprint(v) for k, v in found.items()}
+    for k, v in found.items():
+        ones = [sum(int(x) >> b & 1 for x in v) for b in range(64)]
+        assert prints[k] == sum(1 << b for b in range(64) if 2 * ones[b] > len(v))
+    assert (prints[0] ^ prints[1]).bit_count() <= nearcopies.RADIUS < (prints[0] ^ prints[2]).bit_count()
+    nodes = spark.createDataFrame([(k, v - (1 << 64) if v >> 63 else v) for k, v in prints.items()], "node long, fp long")
+    pairs = {(r["u"], r["v"]) for r in nearcopies.by_fingerprint(nodes).collect()}
+    near = {(a, b) for a in prints for b in prints if a < b and (prints[a] ^ prints[b]).bit_count() <= nearcopies.RADIUS}
+    assert grouped(prints, pairs) == grouped(prints, near)
+    # Without the search, the fingerprints' own links still reach the result, and the sets still decide.
+    none = nearcopies.candidates
+    monkeypatch.setattr(nearcopies, "candidates", lambda *more: none(*more).limit(0))
+    got = p.drop_near_copies(spark, spark.createDataFrame([(k, t, "en", "s", 1) for k, t in texts.items()], DOCS), SF)
+    assert {r["doc_id"] for r in got.collect()} == set(texts) - {1, 4}
+
+
 def test_marks_miss_no_key(spark):
     keys = [0, -1, 5, 63, 64, -(2**63), 2**63 - 1, nearcopies.MARKS + 1]
     rows = spark.createDataFrame([(k, 7) for k in [*keys, 2, 6, 65]], "tx long, mark_word int")
